@@ -12,7 +12,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..plans.catalog import _frame
+from ..plans.catalog import _frame, _table
 from ..plans.graph import Atomic, Catalog
 from .match import affected_triggers, grams
 from .state import World, cut, empty_matches, union
@@ -27,10 +27,36 @@ def _compare(op: str, a, b):
     }[op]()
 
 
-def _pairs(world: World, rules: list[Atomic], *extra: str) -> DataFrame:
+class Rules(list):
+    """Atomic rules that are evaluated together, and the tables made for them."""
+
+    def __init__(self, rules=()):
+        super().__init__(rules)
+        self.memo: dict = {}
+
+    def split(self, key) -> dict[object, Rules]:
+        if ("split", key) not in self.memo:
+            out: dict[object, Rules] = {}
+            for a in self:
+                out.setdefault(key(a), Rules()).append(a)
+            self.memo["split", key] = out
+        return self.memo["split", key]
+
+
+def _kind(a: Atomic) -> str:
+    return a.kind
+
+
+def _way(a: Atomic) -> str:
+    return a.params[1]
+
+
+def _pairs(world: World, rules: Rules, *extra: str) -> DataFrame:
     """(l, r, child and what else names the group) for rules with two parents."""
+    if ("pairs", world.spark.sparkContext.applicationId) in rules.memo:
+        return rules.memo["pairs", world.spark.sparkContext.applicationId]
     rows = [(a.parents[0], a.parents[1], a.id, *(str(p) for p in a.params[: len(extra)])) for a in rules]
-    return _frame(world.spark, rows, ", ".join(["l long", "r long", "child long", *(f"{e} string" for e in extra)]))
+    return _table(world.spark, rules.memo, "pairs", rows, ", ".join(["l long", "r long", "child long", *(f"{e} string" for e in extra)]))
 
 
 def _side(matches: DataFrame, pairs: DataFrame, side: str, name: str) -> DataFrame:
@@ -48,11 +74,13 @@ def _same(world: World, rules: list[Atomic], left: DataFrame, right: DataFrame)
 def _ref(world: World, rules: list[Atomic], left: DataFrame, right: DataFrame) -> DataFrame:
     parts = []
     for way, near, far in (("out", "src", "dst"), ("in", "dst", "src")):
-        own = [a for a in rules if a.params[1] == way]
+        own = rules.split(_way).get(way)
         if not own:
             continue
         p = _pairs(world, own, "property")
-        wanted = {((a.classes[0] if way == "out" else a.classes[1]), a.params[0]) for a in own}
+        if "wanted" not in own.memo:
+            own.memo["wanted"] = {((a.classes[0] if way == "out" else a.classes[1]), a.params[0]) for a in own}
+        wanted = own.memo["wanted"]
         links = world.links(wanted).select(F.col(near).alias("uri"), "property", F.col(far).alias("other"))
         found = _side(left, p, "l", "uri").join(links, "uri").join(_side(right, p, "r", "other"), "other")
         parts.append(found.join(p, ["l", "r", "property"]).select("uri", F.col("child").alias("atomic_id")))
@@ -122,7 +150,7 @@ def _multi(world: World, rules: list[Atomic], left: DataFrame, right: DataFrame)
     for a in rules:
         by[a.params, a.classes].append(a)
     for (preds, classes), own in by.items():
-        ids = _pairs(world, own)
+        ids = _pairs(world, Rules(own))
         lp = [p[1] if p[0] == "VALUE" or p[2] == "out" else "@self" for p in preds]
         rp = [p[4] if p[0] == "VALUE" else "@self" if p[2] == "out" else p[1] for p in preds]
         ops = [p[2] if p[0] == "VALUE" else "=" for p in preds]
@@ -184,12 +212,10 @@ def level_matches(world: World, rules: list[Atomic], left: DataFrame, right: Dat
     variables then take each variable after the first in turn from the changes, and all others from `whole`.
     """
     if not groups:
-        return union([level_matches(world, [a], left, right, True, changed, whole) for a in rules])
+        return union([level_matches(world, Rules([a]), left, right, True, changed, whole) for a in rules])
     parts = []
-    kinds = defaultdict(list)
-    for a in rules:
-        kinds[a.kind].append(a)
-    for kind, own in sorted(kinds.items()):
+    rules = rules if isinstance(rules, Rules) else Rules(rules)
+    for kind, own in sorted(rules.split(_kind).items()):
         if kind == "SAME":
             parts.append(_same(world, own, left, right))
         elif kind == "REF":
@@ -230,12 +256,16 @@ def delta_level(world: World, rules: list[Atomic], delta: DataFrame, whole: Data
     return a.unionByName(b).distinct()
 
 
-def by_level(catalog: Catalog, only: set[int] | None = None) -> dict[int, list[Atomic]]:
-    out = defaultdict(list)
+def by_level(catalog: Catalog, only: set[int] | None = None) -> dict[int, Rules]:
+    if only is None and "levels" in catalog.memo:
+        return catalog.memo["levels"]
+    out: dict[int, Rules] = {}
     for a in catalog.joins:
         if only is None or a.id in only:
-            out[a.level].append(a)
-    return dict(out)
+            out.setdefault(a.level, Rules()).append(a)
+    if only is None:
+        catalog.memo["levels"] = out
+    return out
 
 
 def run(world: World, catalog: Catalog, *, store: DataFrame | None = None, base: World | None = None, groups: bool = True, delta: str = "semi_naive", matcher: str = "triples", only: set[int] | None = None, keep: bool = True, count: bool = False) -> Result:
@@ -269,5 +299,6 @@ def run(world: World, catalog: Catalog, *, store: DataFrame | None = None, base:
 
 
 def end_matches(matches: DataFrame, catalog: Catalog) -> DataFrame:
-    ends = sorted({e for ends in catalog.subscriptions.values() for e in ends})
-    return matches.join(_frame(matches.sparkSession, [(e,) for e in ends], "atomic_id long"), "atomic_id", "left_semi")
+    spark = matches.sparkSession
+    ends = None if ("ends", spark.sparkContext.applicationId) in catalog.memo else [(e,) for e in sorted({e for ends in catalog.subscriptions.values() for e in ends})]
+    return matches.join(_table(spark, catalog.memo, "ends", ends, "atomic_id long"), "atomic_id", "left_semi")

@@ -127,20 +127,31 @@ def _columnar(world: World, catalog: Catalog, index: DataFrame, wanted: dict[tup
     return union(parts).distinct() if parts else empty_matches(world.spark)
 
 
-def affected_triggers(world: World, catalog: Catalog, strategy: str = "triples", only: set[int] | None = None, text: str = "auto") -> DataFrame:
-    """(uri, atomic_id): all triggers that a resource of `world` meets, each once.
-
-    only: the triggers to look at. text: 'auto', 'join' or 'grams' for contains.
-    """
-    triggers = [t for t in catalog.triggers if only is None or t.id in only]
+def _wanted(catalog: Catalog, only: set[int] | None) -> tuple[dict[tuple[str, str], set[tuple[str, bool]]], dict[tuple[str, bool], int]]:
+    """Which operators are used on each (class, property), and how many triggers each has."""
+    if only is None and "wanted" in catalog.memo:
+        return catalog.memo["wanted"]
     wanted: dict[tuple[str, str], set[tuple[str, bool]]] = {}
     counts: dict[tuple[str, bool], int] = {}
-    for t in triggers:
+    for t in catalog.triggers:
+        if only is not None and t.id not in only:
+            continue
         prop, op, kind, _ = t.params
         key = (OP_NAMES[op], kind != "num")
         counts[key] = counts.get(key, 0) + 1
         for c in catalog.registry.family(t.cls):
             wanted.setdefault((c, prop or "@self"), set()).add(key)
+    if only is None:
+        catalog.memo["wanted"] = wanted, counts
+    return wanted, counts
+
+
+def affected_triggers(world: World, catalog: Catalog, strategy: str = "triples", only: set[int] | None = None, text: str = "auto") -> DataFrame:
+    """(uri, atomic_id): all triggers that a resource of `world` meets, each once.
+
+    only: the triggers to look at. text: 'auto', 'join' or 'grams' for contains.
+    """
+    wanted, counts = _wanted(catalog, only)
     index = trigger_index(world.spark, catalog, only)
     if strategy == "columnar":
         return _columnar(world, catalog, index, wanted)
@@ -149,7 +160,7 @@ def affected_triggers(world: World, catalog: Catalog, strategy: str = "triples",
     parts = []
     looked_up = set()
     if strategy == "sorted":
-        rows = [(OP_NAMES[t.params[1]], c, t.params[0], float(t.params[3]), t.id) for t in triggers if OP_NAMES[t.params[1]] in ORDER for c in catalog.registry.family(t.cls)]
+        rows = [(OP_NAMES[t.params[1]], c, t.params[0], float(t.params[3]), t.id) for t in catalog.triggers if (only is None or t.id in only) and OP_NAMES[t.params[1]] in ORDER for c in catalog.registry.family(t.cls)]
         if rows and len(rows) <= SORTED_MOST:
             parts.append(sorted_lookup(world, pd.DataFrame(rows, columns=["op", "cls", "property", "value_num", "atomic_id"])))
             looked_up = set(ORDER)

@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..schema import Registry
+from ..session import ship
 
 
 def shared_path(spark: SparkSession, name: str) -> str:
@@ -42,7 +43,7 @@ class World:
     """Class frames at one moment, seen as links and property values."""
 
     def __init__(self, spark: SparkSession, registry: Registry, frames: dict[str, DataFrame]):
-        self.spark, self.registry = spark, registry
+        self.spark, self.registry = ship(spark), registry
         self.frames = {c: registry.bind(c, df) for c, df in frames.items()}
 
     def columns(self, cls: str, props: list[str]) -> DataFrame:

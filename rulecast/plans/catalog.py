@@ -25,7 +25,27 @@ def _frame(spark: SparkSession, rows: list[tuple], schema: str) -> DataFrame:
     return spark.createDataFrame(pd.DataFrame(rows, columns=names).astype(object).where(lambda d: d.notna(), None), schema)
 
 
+#: Tables with more rows than this are written once for each state of the catalog and then read, not shipped with every plan.
+WRITTEN_FROM = 2000
+
+
+def _table(spark: SparkSession, memo: dict | None, key: object, rows: list[tuple] | None, schema: str) -> DataFrame:
+    """A rule table, kept in memo while the rules stay as they are."""
+    from ..operators.state import cut
+
+    if memo is not None and (key, spark.sparkContext.applicationId) in memo:
+        return memo[key, spark.sparkContext.applicationId]
+    df = _frame(spark, rows or [], schema)
+    if rows and len(rows) > WRITTEN_FROM:
+        df = cut(df.coalesce(1), "rules")
+    if memo is not None:
+        memo[key, spark.sparkContext.applicationId] = df
+    return df
+
+
 def trigger_index(spark: SparkSession, catalog: Catalog, only: set[int] | None = None) -> DataFrame:
+    if only is None and ("index", spark.sparkContext.applicationId) in catalog.memo:
+        return _table(spark, catalog.memo, "index", None, TRIGGER_INDEX)
     rows = []
     for t in catalog.triggers:
         if only is not None and t.id not in only:
@@ -33,11 +53,13 @@ def trigger_index(spark: SparkSession, catalog: Catalog, only: set[int] | None =
         prop, op, kind, const = t.params
         for cls in catalog.registry.family(t.cls):
             rows.append((OP_NAMES[op], cls, prop or "@self", const if kind == "str" else None, float(const) if kind == "num" else None, t.id))
-    return _frame(spark, rows, TRIGGER_INDEX)
+    return _table(spark, catalog.memo if only is None else None, "index", rows, TRIGGER_INDEX)
 
 
 def subscriptions(spark: SparkSession, catalog: Catalog) -> DataFrame:
-    return _frame(spark, [(s, r, e) for (s, r), ends in catalog.subscriptions.items() for e in ends], SUBSCRIPTIONS)
+    if ("subscriptions", spark.sparkContext.applicationId) in catalog.memo:
+        return _table(spark, catalog.memo, "subscriptions", None, SUBSCRIPTIONS)
+    return _table(spark, catalog.memo, "subscriptions", [(s, r, e) for (s, r), ends in catalog.subscriptions.items() for e in ends], SUBSCRIPTIONS)
 
 
 def tables(spark: SparkSession, catalog: Catalog) -> dict[str, DataFrame]:
