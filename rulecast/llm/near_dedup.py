@@ -81,17 +81,14 @@ def copy_groups(docs: DataFrame, words: int = 5, least: float = 0.8, max_bits: i
     own = written(sketches(docs.where("doc_id is not null")), "sketches")
     texts = own.groupBy("same").agg(F.min("id").alias("rep"), *[F.min(f"f{r}").alias(f"f{r}") for r in range(SEEDS)])
     texts = written(texts, "texts")
-    edges = None
-    for r in range(SEEDS):
-        by = texts.select("rep", F.col(f"f{r}").alias("fp"))
-        first = by.groupBy("fp").agg(F.min("rep").alias("first"))
-        star = by.join(first, "fp").where("rep <> first").select(F.col("first").alias("a"), F.col("rep").alias("b"))
-        near = links(first.select("fp"), max_bits)
-        name = lambda c: first.select(F.col("fp").alias(c), F.col("first").alias(f"{c}_id"))
-        near = near.join(name("a"), "a").join(name("b"), "b").select(F.least("a_id", "b_id").alias("a"), F.greatest("a_id", "b_id").alias("b"))
-        part = star.unionByName(near)
-        edges = part if edges is None else edges.unionByName(part)
-    edges = written(edges.where("a <> b").distinct(), "edges")
+    each = F.posexplode(F.array(*[f"f{r}" for r in range(SEEDS)])).alias("s", "fp")
+    by = texts.select("rep", each)
+    first = written(by.groupBy("s", "fp").agg(F.min("rep").alias("first")), "prints")
+    star = by.join(first, ["s", "fp"]).where("rep <> first").select(F.col("first").alias("a"), F.col("rep").alias("b"))
+    near = links(first.select("s", "fp"), max_bits)
+    name = lambda c: first.select("s", F.col("fp").alias(c), F.col("first").alias(f"{c}_id"))
+    near = near.join(name("a"), ["s", "a"]).join(name("b"), ["s", "b"]).select(F.least("a_id", "b_id").alias("a"), F.greatest("a_id", "b_id").alias("b"))
+    edges = written(star.unionByName(near).where("a <> b").distinct(), "edges")
     good = verified(edges, docs, words, least)
     label = components(good)
     named = own.join(texts.select("same", "rep"), "same").select("id", "rep").join(label, F.col("rep") == F.col("node"), "left")

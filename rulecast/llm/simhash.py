@@ -174,9 +174,9 @@ def _rotate(col, by: int, fixed: int = 0):
 
 
 def links(fps: DataFrame, max_bits: int = 3, crowded: int = CROWDED) -> DataFrame:
-    """(a, b) long: links between distinct fingerprints, at least a spanning forest of every connected set.
+    """(s, a, b): links between distinct fingerprints of one set, at least a spanning forest of every connected part.
 
-    fps: one column `fp`, distinct. Every pair returned differs in `max_bits` bits or fewer.
+    fps: distinct (s int, fp long); s tells sets of fingerprints apart, which are joined in one go. Every pair returned differs in `max_bits` bits or fewer.
     """
     views = _blocks(64, max_bits + 1)
 
@@ -185,42 +185,41 @@ def links(fps: DataFrame, max_bits: int = 3, crowded: int = CROWDED) -> DataFram
         keep = [c for c in df.columns if c not in ("r", "top")]
         return df.select(*keep, F.explode(F.array(*each)).alias("e")).select(*keep, F.col("e.v").alias(level), F.col("e.r").alias("r"), F.col("e.top").alias("top"))
 
-    first = viewed(fps.select("fp", F.col("fp").alias("r")), "v1", 0, views)
+    first = viewed(fps.select("s", "fp", F.col("fp").alias("r")), "v1", 0, views)
     first = first.withColumn("k1", F.expr("shiftrightunsigned(r, 64 - top)"))
-    sizes = first.groupBy("v1", "k1").count().where(F.col("count") > crowded).select("v1", "k1", F.lit(True).alias("hot"))
-    marked = first.join(sizes, ["v1", "k1"], "left")
-    cold = marked.where("hot is null").select("fp", "r", "top", "v1", F.lit(-1).alias("v2"))
-    hot = marked.where("hot").select("fp", "r", "top", "v1")
-    again = None
-    for v, (_, w) in enumerate(views):
-        part = viewed(hot.where(F.col("v1") == v), "v2", w, _blocks(64 - w, max_bits + 1)).select("fp", "r", "top", "v1", "v2")
-        again = part if again is None else again.unionByName(part)
-    dealt = cold.unionByName(again).withColumn("k", F.expr("shiftrightunsigned(r, 64 - top)"))
+    sizes = first.groupBy("s", "v1", "k1").count().where(F.col("count") > crowded).select("s", "v1", "k1", F.lit(True).alias("hot"))
+    marked = first.join(sizes, ["s", "v1", "k1"], "left")
+    cols = ["s", "fp", "r", "top", "v1", "v2"]
+    dealt = marked.where("hot is null").withColumn("v2", F.lit(-1)).select(*cols)
+    for width in sorted({w for _, w in views}):
+        hot = marked.where(F.col("hot") & (F.col("top") == width)).select("s", "fp", "r", "top", "v1")
+        dealt = dealt.unionByName(viewed(hot, "v2", width, _blocks(64 - width, max_bits + 1)).select(*cols))
+    dealt = dealt.withColumn("k", F.expr("shiftrightunsigned(r, 64 - top)"))
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple[np.ndarray, ...]] = []
         rows = 0
 
         def work(cols: tuple[np.ndarray, ...]) -> Iterator[pa.RecordBatch]:
-            fp, r, top, v1, v2, k = cols
+            fp, r, top, s, v1, v2, k = cols
             new = np.ones(len(r), bool)
-            new[1:] = (v1[1:] != v1[:-1]) | (v2[1:] != v2[:-1]) | (k[1:] != k[:-1])
+            new[1:] = np.logical_or.reduce([x[1:] != x[:-1] for x in (s, v1, v2, k)])
             for t in np.unique(top):
                 # groups with the same number of fixed bits walk together
                 mine = top == t
                 a, b = trie_links(r[mine].view(np.uint64), np.flatnonzero(new[mine]), int(t), max_bits)
-                own = fp[mine]
+                own, sets = fp[mine], s[mine]
                 if len(a):
-                    yield pa.RecordBatch.from_arrays([pa.array(own[a]), pa.array(own[b])], names=["a", "b"])
+                    yield pa.RecordBatch.from_arrays([pa.array(sets[a]), pa.array(own[a]), pa.array(own[b])], names=["s", "a", "b"])
 
         for batch in batches:
             if not batch.num_rows:
                 continue
-            held.append(tuple(column(batch, c).to_numpy(zero_copy_only=False) for c in ("fp", "r", "top", "v1", "v2", "k")))
+            held.append(tuple(column(batch, c).to_numpy(zero_copy_only=False) for c in ("fp", "r", "top", "s", "v1", "v2", "k")))
             rows += batch.num_rows
             if rows >= 200_000:
                 cols = tuple(np.concatenate(x) for x in zip(*held))
-                last = (cols[3] == cols[3][-1]) & (cols[4] == cols[4][-1]) & (cols[5] == cols[5][-1])
+                last = np.logical_and.reduce([x == x[-1] for x in cols[3:]])
                 cut = int(np.flatnonzero(~last)[-1]) + 1 if (~last).any() else 0
                 if cut:
                     yield from work(tuple(x[:cut] for x in cols))
@@ -230,8 +229,9 @@ def links(fps: DataFrame, max_bits: int = 3, crowded: int = CROWDED) -> DataFram
             yield from work(tuple(np.concatenate(x) for x in zip(*held)))
 
     # unsigned order inside a group: the sign bit is flipped for sorting
-    out = dealt.repartition("v1", "v2", "k").sortWithinPartitions("v1", "v2", "k", F.expr("r ^ shiftleft(1L, 63)")).select("fp", "r", F.col("top").cast("int"), F.col("v1").cast("int"), F.col("v2").cast("int"), "k")
-    return out.mapInArrow(run, "a long, b long")
+    order = ("s", "v1", "v2", "k")
+    out = dealt.repartition(*order).sortWithinPartitions(*order, F.expr("r ^ shiftleft(1L, 63)")).select("fp", "r", *(F.col(c).cast("int") for c in ("top", "s", "v1", "v2")), "k")
+    return out.mapInArrow(run, "s int, a long, b long")
 
 
 def components(edges: DataFrame, name: str = "cc") -> DataFrame:
@@ -264,8 +264,8 @@ def groups(docs: DataFrame, words: int = 3, max_bits: int = 3, key: str = "doc_i
     """
     own = written(fingerprints(docs, words, key, text), "simhash")
     least = own.groupBy("fp").agg(F.min("id").alias("least"))
-    found = links(own.select("fp").distinct(), max_bits, crowded)
-    label = components(found)
+    found = links(own.select(F.lit(0).alias("s"), "fp").distinct(), max_bits, crowded)
+    label = components(found.select("a", "b"))
     named = least.join(label.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "least", F.coalesce("label", "fp").alias("label"))
     first = named.groupBy("label").agg(F.min("least").alias("component_id"))
     # linked sets are few against all fingerprints, so only they look for their set's least id

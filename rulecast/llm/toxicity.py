@@ -1,7 +1,8 @@
 """Toxic passages as maximal scoring segments over token log-odds.
 
-Training: each token gets the log-odds of toxic against clean documents under an informative Dirichlet prior (the token's share of the
-whole sample, with `prior` pseudo-counts for each real one); tokens whose log-odds aren't `least_z` standard errors from zero count as neutral.
+Training: each token gets the log-odds of toxic against clean documents under informative Dirichlet priors: `prior` pseudo-counts, split as the
+token's stem (its first bytes) splits, and a stem's as the whole sample does. Tokens whose log-odds aren't `least_z` standard errors from zero count as
+neutral; tokens that training didn't see go by their stem, if that is significant.
 Scoring: a neutral token costs `gap`, others add their log-odds; one linear scan finds all maximal scoring segments. Their scores follow an
 extreme-value law on clean text, so a segment of score S in n tokens is expected K n exp(-lambda S) times by chance; segments expected less
 than once are significant, and the sum of their surprises, set to a probability by a logistic curve, is the document's score.
@@ -12,7 +13,7 @@ from __future__ import annotations
 import math
 from collections import Counter
 from collections.abc import Iterable, Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
@@ -23,6 +24,10 @@ from .common import column, crc_mod, pieces
 
 #: Tokens are runs of bytes that are neither ASCII white space nor ASCII signs; A-Z are lower-cased.
 _FOLD = bytes(c + 32 if 65 <= c <= 90 else c if c >= 128 or 48 <= c <= 57 or 97 <= c <= 122 else 32 for c in range(256))
+#: Bytes of a stem.
+STEM = 5
+#: Occurrences of a token that count, the k-th for one k-th of its log-odds.
+REPEATS = 3
 
 
 def tokens(text: bytes) -> list[bytes]:
@@ -68,12 +73,17 @@ class Model:
     k: float
     bias: float = 0.0
     slope: float = 0.0
+    stems: dict[bytes, float] = field(default_factory=dict)
 
     def segments(self, text: bytes) -> list[tuple[int, int, float, float]]:
         """Significant segments: first and last token, score, expected number by chance."""
         words = tokens(text)
-        get = self.odds.get
-        hits = [(i, s) for i, s in enumerate(map(get, words)) if s is not None]
+        get, stem = self.odds.get, self.stems.get
+        hits, times = [], Counter()
+        for i, w in enumerate(words):
+            if ((s := get(w)) is not None or (s := stem(w[:STEM])) is not None) and times[w] < REPEATS:
+                times[w] += 1  # training counts a token once in a document; here repeats say less and less
+                hits.append((i, s / times[w]))
         if not hits:
             return []
         n = len(words)
@@ -119,7 +129,7 @@ def _logistic(x: np.ndarray, y: np.ndarray, ridge: float = 0.5) -> tuple[float,
     return float(w[0]), float(w[1])
 
 
-def train(docs: DataFrame, labels: DataFrame, *, per_class: int = 8000, prior: float = 0.1, least_z: float = 2.5, least_docs: int = 3, most_tokens: int = 8192, gap: float = 0.2, fold: tuple[int, int] = (4, 2)) -> Model:
+def train(docs: DataFrame, labels: DataFrame, *, per_class: int = 8000, prior: float = 5.0, least_z: float = 3.5, least_docs: int = 3, most_tokens: int = 8192, gap: float = 0.2, fold: tuple[int, int] = (4, 2)) -> Model:
     """Fit on labelled rows outside the held-out fold: at most `per_class` for each label value, first by a hash of the id.
 
     Of these, two thirds give the token counts (each text once) and one third the calibration. Without rows of both classes the model knows no token
@@ -151,19 +161,33 @@ def train(docs: DataFrame, labels: DataFrame, *, per_class: int = 8000, prior: f
     n_clean, n_toxic, size = (head["clean"], head["toxic"], head["size"]) if head else (0, 0, 0)
     model = Model({}, gap, 1.0, 0.1)
     if n_clean and n_toxic:
-        total = counted.where(F.length("w") > 0).agg(F.sum("clean"), F.sum("toxic")).first()
+        words = counted.where(F.length("w") > 0).select("w", F.substring("w", 1, STEM).alias("stem"), "clean", "toxic").persist()
+        total = words.agg(F.sum("clean"), F.sum("toxic")).first()
         all_clean, all_toxic = (total[0] or 0), (total[1] or 0)
-        a = F.lit(prior) * (F.col("clean") + F.col("toxic"))
-        weight = prior * (all_clean + all_toxic)
-        t, c = F.col("toxic") + a, F.col("clean") + a
-        delta = F.log(t / (F.lit(all_toxic + weight) - t)) - F.log(c / (F.lit(all_clean + weight) - c))
-        ranked = counted.where(F.length("w") > 0).where(F.col("clean") + F.col("toxic") >= least_docs).select("w", "clean", delta.alias("s"), (delta / F.sqrt(1 / t + 1 / c)).alias("z"))
-        best = ranked.where(F.abs("z") >= least_z).orderBy(F.abs("z").desc(), "w").limit(most_tokens).collect()  # bounded by most_tokens
+        share_all = all_toxic / max(1, all_clean + all_toxic)
+        base = math.log(max(1e-9, share_all) / max(1e-9, 1 - share_all))
+
+        def odds(t, c):
+            return F.log(t / c) - base, (F.log(t / c) - base) / F.sqrt(1 / t + 1 / c)
+
+        # a word's prior is centred on its stem's share, and a stem's on the share of all
+        stems = words.groupBy("stem").agg(F.sum("toxic").alias("st"), F.sum("clean").alias("sc"))
+        st, sc = F.col("st") + prior * share_all, F.col("sc") + prior * (1 - share_all)
+        s, z = odds(st, sc)
+        stems = stems.select("stem", "st", "sc", (st / (st + sc)).alias("pi"), s.alias("ss"), z.alias("sz"))
+        known_words = words.join(stems, "stem")
+        t, c = F.col("toxic") + prior * F.col("pi"), F.col("clean") + prior * (1 - F.col("pi"))
+        s, z = odds(t, c)
+        kept_stem = (F.col("sz") >= least_z) & (F.col("st") + F.col("sc") >= 2 * least_docs) & (F.length("stem") == STEM)
+        ranked = known_words.where(F.col("clean") + F.col("toxic") >= least_docs).select("w", "clean", s.alias("s"), z.alias("z"), kept_stem.alias("under"))
+        best = ranked.where((F.abs("z") >= least_z) | F.col("under")).orderBy(F.abs("z").desc(), "w").limit(most_tokens).collect()  # bounded by most_tokens
+        model.stems = {bytes(r["stem"]): float(r["ss"]) for r in stems.where(kept_stem).orderBy(F.col("sz").desc(), "stem").limit(most_tokens).collect()}
+        words.unpersist()
         model.odds = {bytes(r["w"]): float(r["s"]) for r in best}
         scores = np.array([r["s"] for r in best], float)
         share = (np.array([r["clean"] for r in best], float) + 0.5) / max(1, size)
         model.scale = _scale(scores, share, gap)
-        raw = Model(model.odds, gap, model.scale, 1e-12)
+        raw = Model(model.odds, gap, model.scale, 1e-12, stems=model.stems)
 
         def measure(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch, texts in pieces(batches):
@@ -174,7 +198,7 @@ def train(docs: DataFrame, labels: DataFrame, *, per_class: int = 8000, prior: f
         seen = rows.where("calibrates").select("text", "label").mapInArrow(measure, "s double, n long, label int").toPandas()
         chance = seen[(seen.label == 0) & (seen.s > 0)]
         if len(chance) >= 5:
-            model.k = float(np.exp(np.clip((model.scale * chance.s - np.log(chance.n)).mean() - np.euler_gamma, -12, 0)))
+            model.k = float(np.exp(np.clip((model.scale * chance.s - np.log(chance.n)).mean() - np.euler_gamma, -4, 0)))
 
         def surprises(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch, texts in pieces(batches):
