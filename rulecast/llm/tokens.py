@@ -19,6 +19,7 @@ from __future__ import annotations
 import re
 import struct
 import zlib
+from array import array
 from collections.abc import Iterable, Iterator
 
 import numpy as np
@@ -37,64 +38,96 @@ SEGMENT_TOKENS = 1 << 20
 SEGMENT_COLUMNS = ["shard", "first", "tokens", "keys", "data"]
 SEGMENT_SCHEMA = "shard int, first long, tokens long, keys array<long>, data binary"
 
-#: A word of unaccented or Latin-1 letters with ASCII signs behind it has the ids of both parts in turn.
-_PLAIN = re.compile("([A-Za-zÀ-ÖØ-öø-ÿ]+)([!-/:-@\\[-`{-~]*)")
+#: Where ASCII and Latin-1 letters are all the letters there are and no full stop or comma touches another sign, both stand for themselves.
+_ODD = re.compile(b"[\xc2\xc4-\xff]|\xc3[\x97\xb7]|[.,][\\x00-\\x08\\x0e-\\x1f!-/:-@\\[-`{-\\x7f]|[\\x00-\\x08\\x0e-\\x1f!-/:-@\\[-`{-\\x7f][.,]")
+#: Letters with ASCII signs behind them have the ids of both parts in turn.
+_PLAIN = re.compile(b"((?:[a-z]|\xc3[\x80-\x96\x98-\xb6\xb8-\xbf])+)([!-/:-@\\[-`{-~]+)")
+#: Lower-case letters, or ASCII signs: one piece for the library's BPE model, which then needs no normalizing and splitting.
+_PIECE = re.compile(b"(?:[a-z]|\xc3[\x9f-\xb6\xb8-\xbf])+|[!-/:-@\\[-`{-~]+")
 
 
-class WordIds(dict):
-    """Ids (u16 bytes) by word. Tokenization never crosses ASCII white space, so a text's ids are its words' ids in turn.
+def _byte_letters() -> dict[int, str]:
+    """Byte-level BPE writes printable Latin-1 bytes as themselves and numbers the others from 256."""
+    plain = {*range(33, 127), *range(161, 173), *range(174, 256)}
+    rest = [b for b in range(256) if b not in plain]
+    return {b: chr(b if b in plain else 256 + rest.index(b)) for b in range(256)}
+
+
+def words_of(text: bytes) -> list[bytes]:
+    """Pieces whose ids, in turn, are the text's: tokenization lower-cases and never crosses ASCII white space or the edge between letters and signs."""
+    if b"<|" not in text:  # special tokens are found before letters are lower-cased
+        text = text.lower()
+    if not _ODD.search(text):
+        text = text.replace(b".", b" . ").replace(b",", b" , ")
+    return text.split()
 
-    Two generations bound the memory: when the young one is full it becomes the old one, and words in use move over.
-    """
 
-    def __init__(self, path: str, limit: int = 250_000):
+class WordIds(dict):
+    """Ids (u16 bytes) by word. Two generations bound the memory: when the young one is full it becomes the old one, and words in use move over."""
+
+    def __init__(self, path: str, limit: int = 600_000):
         from tokenizers import Tokenizer
 
         super().__init__()
-        self.tokenizer, self.limit, self.old, self.parts, self.old_parts = Tokenizer.from_file(path), limit, {}, {}, {}
+        self.tokenizer, self.limit, self.old = Tokenizer.from_file(path), limit, {}
+        self.letters = _byte_letters()
+        tests = [w.encode() for w in ("a", "the", "thereabouts", "\u00e9t\u00e9", "\u00df", ".", "!?", "->")]
+        self.direct = all(self._piece(w) == self._whole([w])[0] for w in tests)
+
+    def _piece(self, word: bytes) -> bytes:
+        return array("H", [t.id for t in self.tokenizer.model.tokenize(word.decode("latin-1").translate(self.letters))]).tobytes()
 
-    def _encode(self, words: list[str]) -> list[bytes]:
-        return [np.array(x.ids, "<u2").tobytes() for x in self.tokenizer.encode_batch_fast(words, add_special_tokens=False)]
+    def _whole(self, words: list[bytes]) -> list[bytes]:
+        found = self.tokenizer.encode_batch_fast([w.decode("utf-8", "replace") for w in words], add_special_tokens=False)
+        return [array("H", x.ids).tobytes() for x in found]
 
     def learn(self, words: set[bytes]) -> None:
+        new = words.difference(self)
+        if not new:
+            return
         if len(self) > self.limit:
             self.old = dict(self)
             self.clear()
-        if len(self.parts) > 2 * self.limit:
-            self.old_parts, self.parts = self.parts, {}
-        new, need, whole = {}, {}, []
-        for w in words:
-            if w in self:
-                continue
-            if (x := self.old.get(w)) is not None:
+            new = words
+        old, need, joint = self.old, set(), []
+        for w in new:
+            if (x := old.get(w)) is not None:
                 self[w] = x
-                continue
-            s = w.decode("utf-8", "replace")
-            if m := _PLAIN.fullmatch(s):
-                new[w] = pair = (m[1].lower(), m[2])
-                for part in pair:
-                    if part and part not in self.parts:
-                        if (x := self.old_parts.get(part)) is not None:
-                            self.parts[part] = x
-                        else:
-                            need[part] = True
+            elif (m := _PLAIN.fullmatch(w)) is None:
+                need.add(w)
             else:
-                whole.append((w, s))
-        if need:
-            self.parts.update(zip(need, self._encode(list(need))))
-        parts = self.parts
-        for w, (a, b) in new.items():
-            self[w] = parts[a] + parts[b] if b else parts[a]
-        if whole:
-            self.update(zip((w for w, _ in whole), self._encode([s for _, s in whole])))
+                joint.append((w, *m.groups()))
+                for part in m.groups():
+                    if part not in self and part not in new:
+                        if (x := old.get(part)) is not None:
+                            self[part] = x
+                        else:
+                            need.add(part)
+        if self.direct:
+            self.update((w, self._piece(w)) for w in need if _PIECE.fullmatch(w))
+        rest = [w for w in need if w not in self]
+        if rest:
+            self.update(zip(rest, self._whole(rest)))
+        for w, a, b in joint:
+            self[w] = self[a] + self[b]
 
     def ids(self, texts: list[bytes]) -> list[bytes]:
-        split = [t.split() for t in texts]
+        split = [words_of(t) for t in texts]
         self.learn(set().union(*split))
         get = self.__getitem__
         return [b"".join(map(get, words)) for words in split]
 
 
+_held: dict[str, WordIds] = {}
+
+
+def _word_ids(path: str) -> WordIds:
+    """One cache for each worker process, kept from task to task."""
+    if path not in _held:
+        _held[path] = WordIds(path)
+    return _held[path]
+
+
 def tokenized(docs: DataFrame, path: str, key: str = "doc_id", text: str = "text") -> DataFrame:
     """(id, ids binary): each text's ids as u16, the end id last. Null and empty texts have the end id only.
 
@@ -106,7 +139,7 @@ def tokenized(docs: DataFrame, path: str, key: str = "doc_id", text: str = "text
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        words = WordIds(path)
+        words = _word_ids(path)
         for batch, texts in pieces(batches):
             yield pa.RecordBatch.from_arrays([column(batch, "id"), pa.array([x + end for x in words.ids(texts)], pa.binary())], names=["id", "ids"])
 
