@@ -1,6 +1,6 @@
 """Headline queries and the average registration time of a document, as one JSON line.
 
-BENCH_SF_DIR: the tables (sf0.1); BENCH_CPUS: cores; BENCH_FULL=1 adds the rule base of 100,000 to every batch size.
+BENCH_SF_DIR: the tables (sf0.1); BENCH_CPUS: cores; BENCH_FULL=1 runs all batch sizes for both rule bases, three times each.
 """
 
 from __future__ import annotations
@@ -28,6 +28,12 @@ def timed(f) -> float:
     return time.perf_counter() - began
 
 
+def median(run):
+    """After one warm-up: the median of three runs, or one run unless BENCH_FULL is set."""
+    run()
+    return sorted((run() for _ in range(3)), key=lambda r: r.total_ms)[1] if os.environ.get("BENCH_FULL") else run()
+
+
 def sweep(spark: SparkSession, sf_dir: str) -> list[dict]:
     """Registration time by rule type, rule base and batch size."""
     key = F.regexp_extract("uri", "/([0-9]+)#", 1).cast("long")
@@ -41,25 +47,22 @@ def sweep(spark: SparkSession, sf_dir: str) -> list[dict]:
         "COMP": lambda n: wl.comp([i * 10_000 / n for i in range(n)], "OrderHeader", "synth"),  # synth = 1000: a tenth of the rules match
     }
     rows = []
-    batches = (1, 10, 100, 1000, 10000)
+    batches = (1, 10, 100, 1000, 10000) if os.environ.get("BENCH_FULL") else (10, 1000)
     for kind, make in kinds.items():
         for n in (10_000, 100_000):
             catalog = make(n)
             for b in batches:
-                if kind == "COMP" and b * n > 10_000_000 or n > 10_000 and b not in (100, 1000) and not os.environ.get("BENCH_FULL"):
+                if kind == "COMP" and b * n > 10_000_000 or n > 10_000 and b != 1000 and not os.environ.get("BENCH_FULL"):
                     continue
                 frames = {"OrderHeader": heads.where(key < b)} | ({"OrderFacts": facts.where(key < b)} if kind in ("PATH", "JOIN") else {})
                 w = World(spark, engine.REGISTRY, frames)
                 run = lambda: metrics.registration(kind, w, catalog, b, matcher="sorted" if kind == "COMP" else "triples")  # noqa: B023, E731
-                run()
-                got = sorted((run() for _ in range(3)), key=lambda r: r.total_ms)[1]
-                rows.append(got.row())
-    for share in (1, 5, 10, 20, 50):
+                rows.append(median(run).row())
+    for share in (1, 5, 10, 20, 50) if os.environ.get("BENCH_FULL") else (1, 10, 50):
         w = World(spark, engine.REGISTRY, {"OrderHeader": heads.where(key < 100).withColumn("synth", F.lit(100 * share))})
         catalog = wl.comp(range(10_000), "OrderHeader", "synth")
         run = lambda: metrics.registration("COMP", w, catalog, 100, f"share {share} %", matcher="sorted")  # noqa: B023, E731
-        run()
-        rows.append(sorted((run() for _ in range(3)), key=lambda r: r.total_ms)[1].row())
+        rows.append(median(run).row())
     return rows
 
 

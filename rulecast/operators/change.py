@@ -62,7 +62,7 @@ def apply_batch(old: World, new: World, store: DataFrame, catalog: Catalog, chan
     todo = cascade.by_level(catalog)
     over: dict[int, DataFrame] = {}
     if mode == "three_pass":
-        over[0] = cut(store.join(gone, "uri", "left_semi").join(cascade._frame(store.sparkSession, [(t.id,) for t in catalog.triggers], "atomic_id long"), "atomic_id", "left_semi"), "over")
+        over[0] = cut(store.join(gone, "uri", "left_semi").join(cascade._frame(store.sparkSession, [(t.id,) for t in catalog.triggers], "atomic_id long"), "atomic_id", "left_semi").select("uri", "atomic_id"), "over")
         so_far = over[0]
         for level in sorted(todo):
             found = cascade.delta_level(old, todo[level], so_far, store, groups)

@@ -61,7 +61,8 @@ class World:
                 df = df.withColumn(p, F.col(p).cast(kind))
             parts.append(df)
         if not parts:
-            raise ValueError(f"no frame for class {cls}")
+            kinds = ", ".join(f"`{p}` {'string' if p == '@self' or self.registry.prop(cls, p).kind in ('str', 'ref') else 'double'}" for p in dict.fromkeys(props))
+            return self.spark.createDataFrame([], f"uri string, {kinds}")
         return union(parts)
 
     def has(self, cls: str) -> bool:

@@ -22,7 +22,7 @@ def _frame(spark: SparkSession, rows: list[tuple], schema: str) -> DataFrame:
     if not rows:
         return spark.createDataFrame([], schema)
     names = [c.strip().split(" ")[0] for c in schema.split(",")]
-    return spark.createDataFrame(pd.DataFrame(rows, columns=names).astype(object).where(lambda d: d.notna(), None), schema)
+    return spark.createDataFrame(pd.DataFrame(rows, columns=names, dtype=object), schema)
 
 
 #: Tables with more rows than this are written once for each state of the catalog and then read, not shipped with every plan.

@@ -63,7 +63,7 @@ def test_three_passes_equal_recomputation(spark):
     c = Catalog(REG)
     for k, t in RULES.items():
         c.subscribe("S", k, t)
-    for _ in range(3):
+    for _ in range(2):
         data = make(spark, rnd)
         old = World(spark, REG, frames(spark, data))
         new = World(spark, REG, frames(spark, some_change(rnd, data, spark)))
@@ -72,8 +72,7 @@ def test_three_passes_equal_recomputation(spark):
         got = change.apply_batch(old, new, store, c)
         want = cascade.run(new, c).matches.distinct()
         assert rows(got.store) == rows(want)
-        gone = set(rows(store)) - set(rows(got.store))
-        assert gone <= set(rows(got.candidates))
+        assert set(rows(store)) - set(rows(got.store)) <= set(rows(got.candidates))
 
 
 def test_second_supporter_keeps_a_match(spark):

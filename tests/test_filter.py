@@ -99,7 +99,7 @@ def test_engine_equals_direct_evaluation_in_every_variant(spark):
         for k, t in SET.items():
             c.subscribe("S", k, t)
         for how in ({}, {"groups": False}, {"delta": "full"}, {"matcher": "columnar"}, {"matcher": "sorted"}):
-            if make and how:
+            if make and how or how.get("groups") is False and make:
                 continue
             assert rows(publish.route(cascade.run(w, c, **how).matches, c).select("rule_name", "uri")) == want, (make, how)
 

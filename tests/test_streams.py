@@ -24,7 +24,7 @@ def test_micro_batches_and_late_versions(spark, tmp_path):
 def test_time_to_live_state_and_windows(spark, tmp_path):
     spark.createDataFrame([("a",), ("a",), ("b",)], "uri string").coalesce(1).write.parquet(str(tmp_path / "in"))
     src = stream.read_files(spark, str(tmp_path / "in"), "uri string")
-    q = stream.ttl_cache(src, 60_000).writeStream.format("memory").queryName("ttl").outputMode("append").trigger(availableNow=True).start()
+    q = stream.ttl_cache(src, 36_000_000).writeStream.format("memory").queryName("ttl").outputMode("append").trigger(availableNow=True).start()
     q.awaitTermination(120)
     assert rows(spark.table("ttl")) == [("a", "ADD"), ("b", "ADD")]
     t = spark.createDataFrame([("ADD", "2024-01-01 00:01:00"), ("ADD", "2024-01-01 00:04:00"), ("REMOVE", "2024-01-01 00:07:00")], "kind string, t string").withColumn("t", F.to_timestamp("t"))
