@@ -14,6 +14,9 @@ from .change import apply_batch, diff
 from .state import World, cut, empty_matches, union
 
 
+MANIFEST = "gen int, batch_id long, seen array<long>, classes array<string>, rules array<struct<subscriber:string,name:string,text:string>>"
+
+
 @dataclass
 class Snapshot:
     """A hub's state after a batch: where its tables lie. Each batch writes new tables and then names them, so a failed batch leaves the old ones valid."""
@@ -31,6 +34,7 @@ class Hub:
         self.catalog = Catalog(registry, **{k: v for k, v in options.items() if k in ("share", "order")})
         self.state = Snapshot(-1, World(spark, registry, frames or {}).public(), empty_matches(spark))
         self.seen: set[int] = set()
+        self.texts: dict[tuple[str, str], str] = {}
 
     @property
     def world(self) -> World:
@@ -54,6 +58,7 @@ class Hub:
         new: set[int] = set()
         for name, text in rules.items():
             new |= set(self.catalog.subscribe(subscriber, name, text))
+            self.texts[subscriber, name] = text
         if new and self.world.frames:
             filled = self.fill(new)
             self.state = Snapshot(self.state.batch_id, self.world, cut(self.state.store.unionByName(filled).distinct(), "store"))
@@ -77,6 +82,7 @@ class Hub:
         """Drop a rule; what only it kept in the cache is removed, and the matches of atomic rules that nobody needs go."""
         had = cut(publish.cached(self.routed().where(F.col("subscriber_id") == subscriber)), "had")
         self.catalog.unsubscribe(subscriber, name)
+        self.texts.pop((subscriber, name), None)
         ids = cascade._frame(self.spark, [(i,) for i in self.catalog.atomic], "atomic_id long")
         self.state = Snapshot(self.state.batch_id, self.world, cut(self.state.store.join(ids, "atomic_id", "left_semi"), "store"))
         after = publish.cached(self.routed().where(F.col("subscriber_id") == subscriber))
@@ -111,3 +117,39 @@ class Hub:
 
     def remove(self, uris: DataFrame) -> DataFrame:
         return self.register({}, uris)
+
+    # -- state on disk ------------------------------------------------------------------------------------------------
+
+    def save(self, path: str) -> int:
+        """Write the state as a new generation, then name it in the manifest; a run that fails before that leaves the last generation valid."""
+        known = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{path}/manifest")
+        exists = known.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).exists(known)
+        gen = 1 + (self.spark.read.parquet(f"{path}/manifest").agg(F.max("gen")).first()[0] if exists else -1)
+        for c, df in self.world.frames.items():
+            df.write.mode("overwrite").parquet(f"{path}/gen{gen}/base/{c}")
+        self.state.store.write.mode("overwrite").parquet(f"{path}/gen{gen}/matches")
+        rules = [(s, n, t) for (s, n), t in self.texts.items()]
+        row = (gen, self.state.batch_id, sorted(self.seen), sorted(self.world.frames), rules)
+        self.spark.createDataFrame([row], MANIFEST).coalesce(1).write.mode("append").parquet(f"{path}/manifest")
+        return gen
+
+    @classmethod
+    def load(cls, spark: SparkSession, registry: Registry, path: str, **options: bool) -> Hub:
+        """The state that the manifest names last."""
+        m = spark.read.schema(MANIFEST).parquet(f"{path}/manifest").orderBy(F.desc("gen")).first()
+        hub = cls(spark, registry, {c: spark.read.parquet(f"{path}/gen{m.gen}/base/{c}") for c in m.classes}, **options)
+        for r in m.rules:
+            hub.catalog.subscribe(r.subscriber, r.name, r.text)
+            hub.texts[r.subscriber, r.name] = r.text
+        hub.state = Snapshot(m.batch_id, hub.world, spark.read.parquet(f"{path}/gen{m.gen}/matches"))
+        hub.seen = set(m.seen)
+        return hub
+
+    def views(self, prefix: str = "") -> None:
+        """Register atoms, matches, routed rules and the cache as views for SQL."""
+        from .atoms import decompose
+
+        decompose(self.world).createOrReplaceTempView(f"{prefix}atoms")
+        self.state.store.createOrReplaceTempView(f"{prefix}matches")
+        self.routed().createOrReplaceTempView(f"{prefix}routed")
+        self.cache().createOrReplaceTempView(f"{prefix}cache")

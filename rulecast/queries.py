@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import workloads as wl
@@ -113,14 +113,11 @@ def wl_oid(spark: SparkSession, sf_dir: str) -> DataFrame:
     return run_catalog(world(spark, sf_dir, "OrderHeader"), wl.oid(OID_KEYS))
 
 
-def few_orders(spark: SparkSession, sf_dir: str, n: int, *classes: str, synth: int | None = None) -> World:
-    """The orders with the n smallest keys, as a batch."""
-    tables = Tables(spark, sf_dir, synth)
-    return World(spark, REGISTRY, {c: tables.frame(c).where(F.regexp_extract("uri", "/([0-9]+)#", 1).cast("long") < n) for c in classes})
+COMP_LIMITS = [25000.0 * i for i in range(20)]
 
 
 def wl_comp(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return run_catalog(few_orders(spark, sf_dir, 100, "OrderFacts"), wl.comp([500.0 * i for i in range(1000)]), matcher="sorted")
+    return run_catalog(world(spark, sf_dir, "OrderFacts"), wl.comp(COMP_LIMITS), matcher="sorted")
 
 
 SHARES = (1, 5, 10, 20, 50)
@@ -128,10 +125,10 @@ SHARES = (1, 5, 10, 20, 50)
 
 def wl_comp_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Pairs of order and rule as the share of matched rules grows."""
-    n, parts = 1000, None
+    n, parts = 100, None
     c = wl.comp(range(n), "OrderHeader", "synth")
     for p in SHARES:
-        w = few_orders(spark, sf_dir, 100, "OrderHeader", synth=p * n // 100)
+        w = world(spark, sf_dir, "OrderHeader", synth=p * n // 100)
         got = run_catalog(w, c, matcher="sorted", keep=False).agg(F.lit(p).alias("share"), F.count("*").alias("pairs"))
         parts = got if parts is None else parts.unionByName(got)
     return parts
@@ -179,17 +176,17 @@ def shape_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def wl_stream_batches(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Events that arrive in ten batches through the hub: the cache after the last equals the one of a single batch. Number of differences."""
+    """Events that arrive in three batches through the hub: the cache after the last equals the one of a single batch. Number of differences."""
     tables = Tables(spark, sf_dir)
     rule = {"big": wl.NATURAL["big_purchase"]}
-    ev = tables.frame("Event").withColumn("_b", F.ntile(10).over(Window.orderBy("ts", "uri")))
+    ev = tables.frame("Event").withColumn("_b", F.pmod(F.xxhash64("uri"), F.lit(3)) + 1)
     ev = cut(ev, "events")
     hub = Hub(spark, REGISTRY)
     hub.subscribe("E3", rule)
     for b in range(1, 4):
         hub.register({"Event": ev.where(F.col("_b") == b).drop("_b")}, batch_id=b, mode="insert_only")
     hub.register({"Event": ev.where("_b = 2").drop("_b")}, batch_id=2)  # sent again: refused
-    once = evaluate(World(spark, REGISTRY, {"Event": ev.where("_b <= 3").drop("_b")}), rule["big"])
+    once = evaluate(World(spark, REGISTRY, {"Event": ev.drop("_b")}), rule["big"])
     return _differences(publish.cached(hub.routed()).select("uri"), once)
 
 
@@ -443,9 +440,9 @@ SQL_EVALUATE_ALL = f"SELECT * FROM ({SQL_NATURAL}) WHERE rule_name <> 'flagship'
 
 
 def base_scan_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Rules tested on a batch of 100 orders."""
+    """Rules tested on all orders as new documents."""
     w = world(spark, sf_dir, "OrderHeader", "Customer")
-    return baselines.scan_rules(w, few_orders(spark, sf_dir, 100, "OrderHeader"), {k: wl.NATURAL[k] for k in SOME}, REGISTRY)
+    return baselines.scan_rules(w, world(spark, sf_dir, "OrderHeader"), {k: wl.NATURAL[k] for k in SOME}, REGISTRY)
 
 
 def base_cachers_list(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -555,8 +552,8 @@ def oracle_sql() -> dict[str, str]:
         "atoms_set_valued": SQL_ATOMS_SET,
         "trig_by_grams": "SELECT 'n' || k.range AS rule_name, 'page/' || page_id || '#p' AS uri FROM pages JOIN range(10, 100) k ON contains(url, '/' || k.range)",
         "wl_oid": _KEYED.format("oid", ""),
-        "wl_comp": "SELECT 'comp' || k.range AS rule_name, 'order/' || o_orderkey || '#facts' AS uri FROM orders JOIN range(1000) k ON o_totalprice > 500 * k.range WHERE o_orderkey < 100",
-        "wl_comp_sweep": "SELECT CAST(p AS INTEGER) AS share, CAST(1000 * p AS BIGINT) AS pairs FROM (VALUES (1), (5), (10), (20), (50)) t(p)",
+        "wl_comp": "SELECT 'comp' || k.range AS rule_name, 'order/' || o_orderkey || '#facts' AS uri FROM orders JOIN range(20) k ON o_totalprice > 25000 * k.range",
+        "wl_comp_sweep": "SELECT CAST(p AS INTEGER) AS share, (SELECT count(*) FROM orders) * p AS pairs FROM (VALUES (1), (5), (10), (20), (50)) t(p)",
         "wl_comp_ranks": "SELECT 'order/' || o_orderkey || '#facts' AS uri, count(k.range) AS n FROM orders LEFT JOIN range(1000) k ON o_totalprice > 500 * k.range GROUP BY o_orderkey",
         "wl_path": _KEYED.format("path", ""),
         "wl_join": _KEYED.format("join", " AND contains(o_orderpriority, '-')"),
@@ -578,7 +575,7 @@ def oracle_sql() -> dict[str, str]:
         "edge_query_path": "SELECT 'order/' || o_orderkey || '#head' AS uri FROM orders JOIN customer ON c_custkey = o_custkey WHERE c_acctbal > 0 AND o_orderkey < 100 AND o_orderkey % 5 = 0",
         "edge_local_union": "SELECT 'order/' || o_orderkey || '#head' AS uri FROM orders WHERE o_orderkey < 100 AND o_orderkey % 5 = 0 OR o_orderkey >= 1000 AND o_orderkey < 1010",
         "base_evaluate_all": SQL_EVALUATE_ALL,
-        "base_scan_rules": f"SELECT * FROM ({SQL_SOME}) q WHERE CAST(regexp_extract(uri, '/([0-9]+)#', 1) AS BIGINT) < 100",
+        "base_scan_rules": SQL_SOME,
         "base_cachers_list": SQL_CACHERS, "base_ttl": SQL_TTL,
         "base_single_pass_stale": rich + "b > 5000 AND (a <= 5000 OR gone)",
         "report_rollup": SQL_REPORT + "SELECT subscriber_id, rule_name, count(*) AS n FROM m GROUP BY ROLLUP (subscriber_id, rule_name)",

@@ -161,3 +161,18 @@ def test_one_pass_is_enough_for_inserts_only(spark):
     one, three = change.apply_batch(old, new, store, c, mode="insert_only"), change.apply_batch(old, new, store, c)
     assert rows(one.store) == rows(three.store) == rows(cascade.run(new, c).matches.distinct())
     assert three.candidates.where(F.lit(True)).count() == 0
+
+
+def test_state_survives_on_disk(spark, tmp_path):
+    hub = Hub(spark, REG)
+    hub.subscribe("E1", {"r": "FROM C c WHERE c.n > 4 SEND c"})
+    hub.register({"C": spark.createDataFrame([("c1", 9, "x"), ("c2", 1, "x")], SCHEMAS["C"])}, batch_id=7)
+    path = str(tmp_path / "state")
+    assert hub.save(path) == 0
+    again = Hub.load(spark, REG, path)
+    assert rows(again.cache()) == rows(hub.cache()) == [("E1", "c1", "match")]
+    assert again.register({"C": spark.createDataFrame([("c2", 9, "x")], SCHEMAS["C"])}, batch_id=7).count() == 0
+    assert rows(again.register({"C": spark.createDataFrame([("c2", 9, "x")], SCHEMAS["C"])}, batch_id=8)) == [("E1", "ADD", "c2")]
+    assert again.save(path) == 1
+    again.views()
+    assert spark.sql("SELECT count(*) FROM cache WHERE subscriber_id = 'E1'").first()[0] == 2

@@ -170,3 +170,11 @@ def test_empty_batch_and_unknown_class(spark):
     assert cascade.run(empty, c).matches.count() == 0
     with pytest.raises(ValueError):
         World(spark, HOSTS, {"Nope": w.frames["Host"]})
+
+
+def test_rules_in_bulk(spark):
+    from rulecast.plans.lang import checked_in_bulk
+
+    df = spark.createDataFrame([("a", SET["a"]), ("d", SET["d"]), ("x", "FROM Host h WHERE h.nope = 1 SEND h")], "name string, text string")
+    got = {r.name: (r.cls, r.error) for r in checked_in_bulk(df, HOSTS).collect()}
+    assert got["a"] == ("Host", None) and got["d"] == ("HostSpec", None) and "nope" in got["x"][1]
