@@ -85,3 +85,20 @@ def bounded_sample(df: DataFrame, by: str, limit: int, *, key: str = "doc_id") -
         part = df.where(F.col(by) == value).orderBy(order, key).limit(limit)
         out = part if out is None else out.unionByName(part)
     return out
+
+
+#: Bits of the filter below: at most 2^18 rows of 64 bits are broadcast, however many ids there are.
+FILTER_BITS = 24
+
+
+def maybe_in(df: DataFrame, key: str, ids: DataFrame) -> DataFrame:
+    """df with a column _maybe: false only if the key isn't among the one column of ids. Without it few rows need to be shuffled for an exact join.
+
+    A bitmap of hashed ids, built by a partial aggregation and broadcast; its size is bounded, and where many ids fill it, it merely tells less.
+    """
+    (name,) = ids.columns
+    place = lambda c: f"(xxhash64(cast({c} as long)) & {(1 << FILTER_BITS) - 1})"
+    bits = ids.where(F.col(name).isNotNull()).select(F.expr(f"shiftright({place(name)}, 6)").alias("_word"), F.expr(f"shiftleft(1L, cast({place(name)} & 63 as int))").alias("_bit"))
+    bits = bits.groupBy("_word").agg(F.bit_or("_bit").alias("_bits"))
+    at = df.withColumn("_at", F.expr(place(key))).withColumn("_word", F.expr("shiftright(_at, 6)"))
+    return at.join(F.broadcast(bits), "_word", "left").withColumn("_maybe", F.expr("coalesce(shiftrightunsigned(_bits, cast(_at & 63 as int)) & 1, 0) = 1")).drop("_at", "_word", "_bits")

@@ -15,7 +15,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import column, pieces, written
+from .common import column, maybe_in, pieces, written
 from .simhash import components, links, majority, shingle_hashes
 
 SEEDS = 4
@@ -61,7 +61,8 @@ def shingles(docs: DataFrame, words: int) -> DataFrame:
 def verified(edges: DataFrame, docs: DataFrame, words: int, least: float) -> DataFrame:
     """The edges (a, b) whose texts' shingle sets have a similarity of `least` or more."""
     ends = edges.select(F.col("a").alias("doc_id")).union(edges.select("b")).distinct()
-    sets = written(shingles(docs.select("doc_id", "text").join(ends, "doc_id", "left_semi").dropDuplicates(["doc_id"]), words), "shingles")
+    few = maybe_in(docs.select("doc_id", "text").where("doc_id is not null"), "doc_id", ends).where("_maybe").drop("_maybe")
+    sets = written(shingles(few.join(ends, "doc_id", "left_semi").dropDuplicates(["doc_id"]), words), "shingles")
     both = edges.join(sets.select(F.col("id").alias("a"), F.col("s").alias("sa")), "a").join(sets.select(F.col("id").alias("b"), F.col("s").alias("sb")), "b")
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -101,9 +102,11 @@ def deduplicated(docs: DataFrame, **options) -> DataFrame:
     Texts without words are copies of each other. Rows with a null id can't be named and stay. Columns are as they are.
     """
     found = written(copy_groups(docs, **options), "copies")
-    keep = found.where(F.col("id") == F.col("group")).select(F.col("id").alias("_id"))
-    kept = docs.where("doc_id is not null").join(keep, F.col("doc_id") == F.col("_id"), "left_semi")
-    ids = docs.where("doc_id is not null").groupBy("doc_id").count()
-    if not ids.where("count > 1").isEmpty():
-        kept = kept.dropDuplicates(["doc_id"])
-    return kept.unionByName(docs.where("doc_id is null"))
+    gone = found.where(F.col("id") != F.col("group")).select(F.col("id").alias("_id"))
+    ids = docs.where("doc_id is not null").groupBy("doc_id").count().where("count > 1")
+    repeated = ids.select(F.col("doc_id").alias("_id"))
+    # most rows are neither copies nor repeated, which a small bitmap tells; only the others are shuffled
+    marked = maybe_in(docs, "doc_id", gone.unionByName(repeated))
+    sure, rest = marked.where("not _maybe or doc_id is null").drop("_maybe"), marked.where("_maybe and doc_id is not null").drop("_maybe")
+    rest = rest.join(gone, F.col("doc_id") == F.col("_id"), "left_anti").dropDuplicates(["doc_id"])
+    return sure.unionByName(rest)
