@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import uuid
 from collections.abc import Iterable, Iterator
 
@@ -68,6 +69,16 @@ def pieces(batches: Iterable[pa.RecordBatch], limit: int = CHUNK_BYTES) -> Itera
             if size >= limit or i + 1 == len(texts):
                 yield batch.slice(start, i + 1 - start), texts[start : i + 1]
                 start, size = i + 1, 0
+    give_back()
+
+
+def give_back() -> None:
+    """Return freed memory to the system at the end of a task: worker processes live on and share an executor's limit."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):
+        pass  # another C library
 
 
 def column(batch: pa.RecordBatch, name: str) -> pa.Array:

@@ -65,7 +65,7 @@ def words_of(text: bytes) -> list[bytes]:
 class WordIds(dict):
     """Ids (u16 bytes) by word. Two generations bound the memory: when the young one is full it becomes the old one, and words in use move over."""
 
-    def __init__(self, path: str, limit: int = 600_000):
+    def __init__(self, path: str, limit: int = 350_000):
         from tokenizers import Tokenizer
 
         super().__init__()
