@@ -1,12 +1,17 @@
-"""Near-duplicate removal on top of the SimHash trie join.
+"""Near-duplicate removal: SimHash trie join first, exact prefix join for the rest.
 
 Two texts count as near copies if the sets of their five-word shingles have a Jaccard similarity of 0.8 or more. Candidates come from several SimHash
 fingerprints of a text's distinct words, which near copies share within a few bits far more often than fingerprints of shingles; each candidate link is
 then verified on the shingles themselves. Equal word sequences are joined first, by digest, and only one of them goes on.
+
+What the fingerprints miss, or lose because only a spanning forest of their links is verified, an exact join finds: in any one order of all shingles,
+similar sets share one of the first n - ceil(0.8 n) + 1 of their n shingles. Texts of one group needn't meet again, so only pairs of different groups
+are candidates, and large groups cost no squares. Shingles that many groups hold stand last in the order, which doesn't change what is found.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterable, Iterator
 
 import numpy as np
@@ -19,6 +24,8 @@ from .common import column, maybe_in, pieces, written
 from .simhash import components, links, majority, shingle_hashes
 
 SEEDS = 4
+#: One text of SAMPLE tells which shingles are common: those that COMMON of its groups hold; at most MOST_COMMON are put last. This sets cost, not results.
+SAMPLE, COMMON, MOST_COMMON = 16, 2, 200_000
 _MIX = np.random.default_rng(7).integers(1, 1 << 63, (SEEDS, 2), dtype=np.uint64) | np.uint64(1)
 
 
@@ -33,53 +40,111 @@ def word_prints(text: bytes) -> list[int]:
     return out
 
 
-def sketches(docs: DataFrame) -> DataFrame:
-    """(id, same, f0.. long): a digest of the word sequence and the fingerprints of each text."""
+def sketches(docs: DataFrame, words: int) -> DataFrame:
+    """(id, same, f0.. long, s array<int>): a digest of the word sequence, the fingerprints and the distinct shingles of each text, as 32-bit hashes in order."""
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch, texts in pieces(batches):
             prints = np.array([word_prints(t) for t in texts], np.uint64).reshape(-1, SEEDS).view(np.int64)
             same = [xxhash.xxh3_128_digest(b" ".join(t.lower().split())) for t in texts]
-            yield pa.RecordBatch.from_arrays([column(batch, "id"), pa.array(same, pa.binary()), *(pa.array(prints[:, r]) for r in range(SEEDS))], names=["id", "same", *(f"f{r}" for r in range(SEEDS))])
+            sets = lists([np.unique(shingle_hashes(t, words).astype(np.uint32)) for t in texts])
+            yield pa.RecordBatch.from_arrays([column(batch, "id"), pa.array(same, pa.binary()), *(pa.array(prints[:, r]) for r in range(SEEDS)), sets], names=["id", "same", *(f"f{r}" for r in range(SEEDS)), "s"])
 
-    schema = "id long, same binary, " + ", ".join(f"f{r} long" for r in range(SEEDS))
+    schema = "id long, same binary, " + ", ".join(f"f{r} long" for r in range(SEEDS)) + ", s array<int>"
     return docs.select(F.col("doc_id").cast("long").alias("id"), F.col("text").cast("string").alias("text")).mapInArrow(run, schema)
 
 
-def shingles(docs: DataFrame, words: int) -> DataFrame:
-    """(id, s array<int>): the distinct shingles of each text, as 32-bit hashes in order."""
+def lists(sets: list[np.ndarray]) -> pa.Array:
+    sizes = np.append(0, np.cumsum([len(s) for s in sets])).astype(np.int32)
+    return pa.ListArray.from_arrays(pa.array(sizes), pa.array(np.concatenate(sets).view(np.int32)))
 
-    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch, texts in pieces(batches):
-            sets = [np.unique(shingle_hashes(t, words).astype(np.uint32)).view(np.int32) for t in texts]
-            sizes = np.append(0, np.cumsum([len(s) for s in sets])).astype(np.int32)
-            yield pa.RecordBatch.from_arrays([column(batch, "id"), pa.ListArray.from_arrays(pa.array(sizes), pa.array(np.concatenate(sets)))], names=["id", "s"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "id long, s array<int>")
+def unsigned(value: pa.Scalar) -> np.ndarray:
+    return value.values.to_numpy().view(np.uint32)
 
 
-def verified(edges: DataFrame, docs: DataFrame, words: int, least: float) -> DataFrame:
-    """The edges (a, b) whose texts' shingle sets have a similarity of `least` or more."""
-    ends = edges.select(F.col("a").alias("doc_id")).union(edges.select("b")).distinct()
-    few = maybe_in(docs.select("doc_id", "text").where("doc_id is not null"), "doc_id", ends).where("_maybe").drop("_maybe")
-    sets = written(shingles(few.join(ends, "doc_id", "left_semi").dropDuplicates(["doc_id"]), words), "shingles")
+def verified(edges: DataFrame, own: DataFrame, least: float) -> DataFrame:
+    """The edges (a, b) whose texts' shingle sets have a similarity of `least` or more; of an id with several texts, any of them."""
+    ends = edges.select(F.col("a").alias("id")).union(edges.select("b")).distinct()
+    few = maybe_in(own.select("id", "s"), "id", ends).where("_maybe").drop("_maybe")
+    sets = written(few.join(ends, "id", "left_semi"), "shingles")
     both = edges.join(sets.select(F.col("id").alias("a"), F.col("s").alias("sa")), "a").join(sets.select(F.col("id").alias("b"), F.col("s").alias("sb")), "b")
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             keep = []
             for x, y in zip(column(batch, "sa"), column(batch, "sb")):
-                x, y = x.values.to_numpy(), y.values.to_numpy()
+                x, y = unsigned(x), unsigned(y)
                 common = len(np.intersect1d(x, y, assume_unique=True))
                 keep.append(common >= least * (len(x) + len(y) - common))
             yield pa.RecordBatch.from_arrays([column(batch, "a"), column(batch, "b")], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    return both.mapInArrow(run, "a long, b long")
+    return written(both.mapInArrow(run, "a long, b long").distinct(), "similar")
+
+
+def prefixes(own: DataFrame, common: np.ndarray, least: float) -> DataFrame:
+    """(id, same, n, p array<int>): the number of shingles of each text, and the first of them in an order that puts `common` (sorted) last."""
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            sizes, first = [], []
+            for x in column(batch, "s"):
+                x = unsigned(x)
+                n = len(x)
+                at = np.minimum(np.searchsorted(common, x), max(0, len(common) - 1))
+                last = common[at] == x if len(common) else np.zeros(n, bool)
+                sizes.append(n)
+                first.append(np.concatenate([x[~last], x[last]])[: n - math.ceil(least * n - 1e-9) + 1])
+            yield pa.RecordBatch.from_arrays([column(batch, "id"), column(batch, "same"), pa.array(sizes, pa.int32()), lists(first)], names=["id", "same", "n", "p"])
+
+    return own.select("id", "same", "s").mapInArrow(run, "id long, same binary, n int, p array<int>")
+
+
+def shared(rows: DataFrame) -> DataFrame:
+    """The rows (id, n, pos, tok, comp) whose shingle another group holds too, with `first`: the least (comp, id, n) of those that hold it."""
+    multi = rows.groupBy("tok").agg(F.min(F.struct("comp", "id", "n")).alias("first"), F.max("comp").alias("_last")).where("first.comp <> _last").drop("_last")
+    multi = written(multi, "multi")
+    few = maybe_in(rows, "tok", multi.select("tok")).where("_maybe").drop("_maybe")
+    return few.join(multi, "tok")
+
+
+def rest(own: DataFrame, texts: DataFrame, edges: DataFrame, least: float) -> DataFrame:
+    """All edges (a, b) between similar texts that the verified edges don't connect yet, or others that connect the same texts.
+
+    First each text meets one holder of each of its first shingles, which makes most groups whole; then all pairs of different groups meet.
+    """
+
+    def near(a: str, b: str):
+        return (F.col(a) >= least * F.col(b) - 1e-6) & (F.col(b) >= least * F.col(a) - 1e-6)
+
+    def grouped(rows: DataFrame, known: DataFrame) -> DataFrame:
+        label = components(known).withColumnsRenamed({"node": "_node", "label": "_label"})
+        return rows.join(label, F.col("id") == F.col("_node"), "left").withColumn("comp", F.coalesce("_label", "id")).drop("_node", "_label")
+
+    named = texts.select(F.col("same").alias("_same"), F.col("rep").alias("id"))
+    reps = written(grouped(named, edges), "reps")
+    sample = own.where(f"pmod(xxhash64(same), {SAMPLE}) = 0").join(reps.select("_same", F.col("id").alias("_id"), "comp"), (F.col("same") == F.col("_same")) & (F.col("id") == F.col("_id")))
+    held = sample.select("comp", F.explode("s").alias("tok")).distinct().groupBy("tok").count().where(F.col("count") >= COMMON)
+    common = np.sort(np.array([r["tok"] for r in held.orderBy(F.desc("count"), "tok").limit(MOST_COMMON).collect()], np.int32).view(np.uint32))  # bounded by MOST_COMMON
+    first = prefixes(own, common, least).join(reps.withColumnRenamed("id", "_id"), (F.col("same") == F.col("_same")) & (F.col("id") == F.col("_id")))
+    rows = first.select("id", "n", "comp", F.posexplode("p").alias("pos", "tok"))
+    rows = written(shared(rows), "shared")
+    met = rows.where(near("n", "first.n")).where("comp <> first.comp").select(F.least("id", "first.id").alias("a"), F.greatest("id", "first.id").alias("b")).distinct()
+    more = verified(written(met, "met"), own, least)
+    rows = written(shared(grouped(rows.select("id", "n", "pos", "tok"), edges.unionByName(more))).drop("first"), "shared")
+    x, y = (rows.select("tok", *(F.col(c).alias(f"{c}_{k}") for c in ("id", "n", "pos", "comp"))) for k in "xy")
+    # what two sets can have in common from this shingle on
+    most = F.least(F.col("n_x") - F.col("pos_x"), F.col("n_y") - F.col("pos_y"))
+    pairs = x.join(y, "tok").where("comp_x < comp_y").where(near("n_x", "n_y")).where(most >= least / (1 + least) * (F.col("n_x") + F.col("n_y")) - 1e-6)
+    pairs = pairs.select(F.least("id_x", "id_y").alias("a"), F.greatest("id_x", "id_y").alias("b")).distinct()
+    return more.unionByName(verified(written(pairs, "pairs"), own, least))
 
 
 def copy_groups(docs: DataFrame, words: int = 5, least: float = 0.8, max_bits: int = 3) -> DataFrame:
     """(id, group): each distinct id with the smallest id of its group of near copies. Null ids are left out; an id of several rows goes by all its texts."""
-    own = written(sketches(docs.where("doc_id is not null")), "sketches")
+    own = written(sketches(docs.where("doc_id is not null"), words), "sketches")
     texts = own.groupBy("same").agg(F.min("id").alias("rep"), *[F.min(f"f{r}").alias(f"f{r}") for r in range(SEEDS)])
     texts = written(texts, "texts")
     each = F.posexplode(F.array(*[f"f{r}" for r in range(SEEDS)])).alias("s", "fp")
@@ -90,8 +155,8 @@ def copy_groups(docs: DataFrame, words: int = 5, least: float = 0.8, max_bits: i
     name = lambda c: first.select("s", F.col("fp").alias(c), F.col("first").alias(f"{c}_id"))
     near = near.join(name("a"), ["s", "a"]).join(name("b"), ["s", "b"]).select(F.least("a_id", "b_id").alias("a"), F.greatest("a_id", "b_id").alias("b"))
     edges = written(star.unionByName(near).where("a <> b").distinct(), "edges")
-    good = verified(edges, docs, words, least)
-    label = components(good)
+    good = verified(edges, own, least)
+    label = components(good.unionByName(rest(own, texts, good, least)))
     named = own.join(texts.select("same", "rep"), "same").select("id", "rep").join(label, F.col("rep") == F.col("node"), "left")
     return named.groupBy("id").agg(F.min(F.coalesce("label", "rep")).alias("group"))
 

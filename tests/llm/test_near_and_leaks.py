@@ -108,6 +108,21 @@ def test_near_copies_go_and_others_stay(spark):
     assert len(must_go & kept) <= 0.1 * len(must_go)
 
 
+def test_near_copies_with_new_blocks_go(spark):
+    """Blocks of new words at the end, at the start or inside: similarity 0.80 to 0.87, which fingerprints of words seldom find."""
+    rnd = random.Random(9)
+    rows, gone = [], set()
+    for g in range(30):
+        t = [f"g{g}w{i}" for i in range(104)]  # 100 shingles
+        u = [f"new{g}x{i}" for i in range(rnd.choice([15, 20, 25]) if g % 3 < 2 else 15)]
+        cut = (104, 0, 50)[g % 3]
+        rows += [(2 * g, " ".join(t)), (2 * g + 1, " ".join(t[:cut] + u + t[cut:]))]
+        gone.add(2 * g + 1)
+    rows += [(100, " ".join(rows[0][1].split() + [f"far{i}" for i in range(26)]))]  # 100 of 126: below 0.8, and so is its likeness to 1
+    kept = {r.doc_id for r in near_dedup.deduplicated(frame(spark, rows)).collect()}
+    assert kept == {i for i, _ in rows} - gone
+
+
 def test_stage_edge_cases(spark):
     got = near_dedup.deduplicated(frame(spark))
     assert got.columns == frame(spark).columns
