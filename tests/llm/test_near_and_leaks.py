@@ -123,6 +123,20 @@ def test_near_copies_with_new_blocks_go(spark):
     assert kept == {i for i, _ in rows} - gone
 
 
+def test_false_links_take_no_similar_pair_with_them(spark):
+    """Three texts of the same words, so of equal fingerprints: the first in another order, the others near copies."""
+    rnd = random.Random(12)
+    rows, gone = [], set()
+    for g in range(10):
+        t = [f"g{g}w{i}" for i in range(120)]
+        mixed = rnd.sample(t, len(t))
+        swapped = [*t[:-2], t[-1], t[-2]]
+        rows += [(3 * g, " ".join(mixed)), (3 * g + 1, " ".join(t)), (3 * g + 2, " ".join(swapped))]
+        gone.add(3 * g + 2)
+    kept = {r.doc_id for r in near_dedup.deduplicated(frame(spark, rows)).collect()}
+    assert kept == {i for i, _ in rows} - gone
+
+
 def test_stage_edge_cases(spark):
     got = near_dedup.deduplicated(frame(spark))
     assert got.columns == frame(spark).columns
