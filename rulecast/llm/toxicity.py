@@ -3,7 +3,8 @@
 Training: each token gets the log-odds of toxic against clean documents under informative Dirichlet priors: `prior` pseudo-counts, split as the
 token's stem (its first bytes) splits, and a stem's as the whole sample does. Tokens whose log-odds aren't `least_z` standard errors from zero count as
 neutral; tokens that training didn't see go by their stem, if that is significant.
-Scoring: a neutral token costs `gap`, others add their log-odds; one linear scan finds all maximal scoring segments. Their scores follow an
+Scoring: a neutral token costs `gap`, others add their log-odds, the k-th occurrence in one candidate passage a k-th of it. A candidate ends where its
+sum is used up or lies below its peak by what a passage needs to be significant. One linear scan finds all maximal scoring segments. Their scores follow an
 extreme-value law on clean text, so a segment of score S in n tokens is expected K n exp(-lambda S) times by chance; segments expected less
 than once are significant, and the sum of their surprises, set to a probability by a logistic curve, is the document's score.
 """
@@ -26,8 +27,6 @@ from .common import column, crc_mod, pieces
 _FOLD = bytes(c + 32 if 65 <= c <= 90 else c if c >= 128 or 48 <= c <= 57 or 97 <= c <= 122 else 32 for c in range(256))
 #: Bytes of a stem.
 STEM = 5
-#: Occurrences of a token that count, the k-th for one k-th of its log-odds.
-REPEATS = 3
 
 
 def tokens(text: bytes) -> list[bytes]:
@@ -80,10 +79,19 @@ class Model:
         words = tokens(text)
         get, stem = self.odds.get, self.stems.get
         hits, times = [], Counter()
+        total = peak = 0.0
+        at, drop = 0, math.log(len(words) + 1) / self.scale
         for i, w in enumerate(words):
-            if ((s := get(w)) is not None or (s := stem(w[:STEM])) is not None) and times[w] < REPEATS:
+            if (s := get(w)) is not None or (s := stem(w[:STEM])) is not None:
+                total -= self.gap * (i - at)
+                at = i + 1
+                if total <= 0 or total < peak - drop:
+                    times.clear()  # another candidate: what stood before doesn't weaken it
+                    total = peak = 0.0
                 times[w] += 1  # training counts a token once in a document; here repeats say less and less
                 hits.append((i, s / times[w]))
+                total += s / times[w]
+                peak = max(peak, total)
         if not hits:
             return []
         n = len(words)

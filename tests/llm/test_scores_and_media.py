@@ -48,6 +48,24 @@ def test_toxic_documents_are_told_apart(spark):
     assert toxicity.scored(d.limit(0), model).count() == 0
 
 
+def test_toxic_passage_after_scattered_uses():
+    bad = [b"grumpf", b"snarlo", b"vexwad", b"blightor"]
+    model = toxicity.Model({w: 2.5 for w in bad}, 0.2, 1.0, 0.1)
+    calm = [b"calm"] * 60
+    scattered = b" ".join(w for k in range(16) for w in [*calm, bad[k % 4]])
+    assert not model.segments(scattered)
+    passage = b" ".join([*bad, *bad])
+    far = b" ".join(calm * 3)
+    n = len(toxicity.tokens(scattered)) + 60
+    ((first, last, score, _),) = model.segments(b" ".join([scattered, *calm, passage]))
+    assert (first, last) == (n, n + 7) and score == pytest.approx(4 * 2.5 * 1.5)
+    # a second passage of the same words counts like the first
+    assert [s for *_, s, _ in model.segments(b" ".join([passage, far, passage]))] == pytest.approx([15.0, 15.0])
+    # inside one passage repeats say less and less, but the fourth isn't lost
+    ((_, _, score, _),) = model.segments(b" ".join([bad[0]] * 6))
+    assert score == pytest.approx(2.5 * sum(1 / k for k in range(1, 7)))
+
+
 @pytest.mark.parametrize("seed", range(60))
 def test_maximal_segments(seed):
     rnd = random.Random(seed)
