@@ -3,7 +3,8 @@
 Besides the patterns, every token of 20 or more signs that keys are written in is tested. Its encoding is inferred from the signs it uses. Random
 tokens pass a chi-squared test of uniform use of that alphabet, a runs test and a lag-one serial correlation. How unlike text they are is measured by
 the log-likelihood of the uniform alphabet against the corpus' own sign frequencies; its chance under text shrinks with length, and a
-false-discovery threshold over the tokens of the whole corpus (Benjamini-Hochberg) decides.
+false-discovery threshold over all tested tokens of the whole corpus (Benjamini-Hochberg) decides. Tokens end at an equals sign; those that fit no
+alphabet, as they join signs of two, are tested in parts.
 """
 
 from __future__ import annotations
@@ -27,7 +28,9 @@ HEX = re.compile("(?<![0-9a-f])[0-9a-f]{24,}")
 WORDS = ("password", "passwd", "secret", "token", "apikey", "api_key")
 KINDS = ("assign", "access", "hex", "random")
 
-TOKEN = re.compile("(?<![A-Za-z0-9+/_=-])[A-Za-z0-9+/_=-]{20,}")
+TOKEN = re.compile("[A-Za-z0-9+/_-]{20,}=*")
+#: Parts of tokens that fit no alphabet: what base64 or base64url could hold.
+PARTS = (re.compile("[A-Za-z0-9+/]{20,}=*"), re.compile("[A-Za-z0-9_-]{20,}=*"))
 #: Alphabets in the order they are tried, with their signs.
 ALPHABETS = [(n, frozenset(s)) for n, s in (("decimal", "0123456789"), ("hex", "0123456789abcdef"), ("HEX", "0123456789ABCDEF"), ("lower", "abcdefghijklmnopqrstuvwxyz"), ("upper", "ABCDEFGHIJKLMNOPQRSTUVWXYZ"), ("base32", "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"), ("lower36", "abcdefghijklmnopqrstuvwxyz0123456789"), ("upper36", "ABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789"), ("alnum", "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789"), ("base64", "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/"), ("base64url", "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789_-"))]
 #: -log10 of a token's chance under text, in steps of 1 / STEPS, up to TOP.
@@ -109,17 +112,27 @@ class Language:
 
 
 def candidates(text: str, base: list[tuple[int, int, int]], language: Language, alpha: float) -> list[tuple[int, int, int]]:
-    """(start, end, step of -log10 chance) of tokens that look random and touch no base span."""
+    """(start, end, step of -log10 chance) of the tested tokens that touch no base span; step is -1 if the battery tells them from random ones.
+
+    Of overlapping parts of one token, those that look most random count.
+    """
     out = []
     for m in TOKEN.finditer(text):
-        a, b = m.span()
-        token = m[0].rstrip("=")
-        if len(token) < 20 or any(s < b and a < e for s, _, e in base):
-            continue
-        kind = infer(token)
-        if kind is None or len(set(token)) < 2 or battery(token, kind[1]) < alpha:
-            continue
-        out.append((a, b, int(language.surprise(token, *kind) * STEPS)))
+        whole = infer(m[0].rstrip("=")) is not None
+        tested = []
+        for a, b in [m.span()] if whole else [x.span() for p in PARTS for x in p.finditer(text, *m.span())]:
+            token = text[a:b].rstrip("=")
+            kind = infer(token)
+            if kind is None or any(s < b and a < e for s, _, e in base):
+                continue
+            random = len(set(token)) > 1 and battery(token, kind[1]) >= alpha
+            tested.append((a, b, int(language.surprise(token, *kind) * STEPS) if random else -1))
+        tested.sort(key=lambda x: (-x[2], x[0] - x[1], x))
+        free = []
+        for a, b, step in tested:
+            if not any(s < b and a < e for s, e, _ in free):
+                free.append((a, b, step))
+        out += sorted(free)
     return out
 
 
@@ -152,7 +165,7 @@ def threshold(tested: dict[int, int], total: int, rate: float) -> int:
 def scan(docs: DataFrame, rate: float = 0.001, alpha: float = 0.01, key: str = "doc_id", text: str = "text") -> DataFrame:
     """(id, base, random): spans (start, kind, end) of the patterns and (start, end) of the tokens found random, in code points.
 
-    Null and empty texts have none. All tokens of all documents count in the false-discovery threshold; repeated rows count as often as they stand.
+    Null and empty texts have none. All tested tokens of all documents, random or not, count in the false-discovery threshold; repeated rows count as often as they stand.
     """
     count = docs.sparkSession.sparkContext.broadcast(sign_counts(docs, text))
 
@@ -172,7 +185,7 @@ def scan(docs: DataFrame, rate: float = 0.001, alpha: float = 0.01, key: str = "
     kind = docs.schema[key].dataType.simpleString()
     schema = f"id {kind}, base array<struct<start:int,kind:int,end:int>>, tested array<struct<start:int,end:int,step:int>>"
     held = written(docs.select(F.col(key).alias("id"), F.col(text).cast("string").alias("text")).mapInArrow(run, schema), "secrets")
-    # at most TOP * STEPS + 1 rows
+    # at most TOP * STEPS + 2 rows
     tested = {r["step"]: r["count"] for r in held.select(F.explode("tested.step").alias("step")).groupBy("step").count().collect()}
     least = threshold(tested, sum(tested.values()), rate)
     return held.select("id", "base", F.expr(f"transform(filter(tested, x -> x.step >= {least}), x -> struct(x.start as start, x.end as end))").alias("random"))

@@ -214,3 +214,19 @@ def test_random_tokens_pass_the_battery():
 
 def test_all_queries_are_registered():
     assert [q.split("_")[0] for q in queries.queries()] == [f"op{i}" for i in range(1, 11)]
+
+
+def test_random_values_behind_names_and_in_paths():
+    rnd = random.Random(8)
+    alnum = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789"
+    language = secret_scan.Language(np.bincount(np.frombuffer(sentences(rnd, 5000).encode(), np.uint8), minlength=256))
+    found = 0
+    for _ in range(20):
+        key = "".join(rnd.choice(alnum) for _ in range(40))
+        for text in (f"see sig={key} there", f"http://h.org/a?x=1&sessionid={key}&y=2", f"my-dir/{key}/a+b"):
+            # a value is cut out at its signs; beside a path, its neighbours may come along
+            hit = [x for x in secret_scan.candidates(text, [], language, 0.01) if (key in text[x[0] : x[1]] if "dir" in text else key == text[x[0] : x[1]])]
+            found += bool(hit and hit[0][2] > 0)
+    assert found >= 54  # the battery drops one in a hundred
+    # tokens that aren't random count as tested
+    assert [x[2] for x in secret_scan.candidates("a" * 30 + " " + "ab" * 20, [], language, 0.01)] == [-1, -1]
