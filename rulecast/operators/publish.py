@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from ..plans.catalog import subscriptions
 from ..plans.graph import Catalog
-from .state import World
+from .state import World, cut
 
 
 def route(matches: DataFrame, catalog: Catalog) -> DataFrame:
@@ -25,25 +25,31 @@ def strong_properties(world: World) -> set[tuple[str, str]]:
     return {(c, n) for c in world.frames for n, p in world.registry.cls(c).props.items() if p.strong and n in world.frames[c].columns}
 
 
-def strong_closure(roots: DataFrame, links: DataFrame, max_depth: int = 8) -> DataFrame:
+#: Rounds of the strong closure after which its lineage is cut.
+CUT_EVERY = 4
+
+
+def strong_closure(roots: DataFrame, links: DataFrame) -> DataFrame:
     """(subscriber_id, uri, depth): roots (depth 0) and all that strong links reach from them, each at its least depth.
 
-    The walk stops when a round finds nothing new, and after max_depth rounds.
+    The walk stops when a round finds nothing new; what was reached before isn't new, so that cycles end.
     """
     out = roots.select("subscriber_id", "uri", F.lit(0).alias("depth")).distinct()
-    front = out
-    for d in range(1, max_depth + 1):
+    front, d = out, 0
+    while True:
+        d += 1
         front = front.join(links, F.col("uri") == F.col("src")).select("subscriber_id", F.col("dst").alias("uri"), F.lit(d).alias("depth")).distinct()
         front = front.join(out.select("subscriber_id", "uri"), ["subscriber_id", "uri"], "left_anti")
+        if d % CUT_EVERY == 0:
+            front, out = cut(front, "front"), cut(out, "closure")
         if front.isEmpty():
-            break
+            return out
         out = out.unionByName(front)
-    return out
 
 
-def collect_garbage(cache: DataFrame, roots: DataFrame, links: DataFrame, max_depth: int = 8) -> DataFrame:
+def collect_garbage(cache: DataFrame, roots: DataFrame, links: DataFrame) -> DataFrame:
     """(subscriber_id, uri) of a cache that neither match nor are strongly reachable from a match any more."""
-    return cache.select("subscriber_id", "uri").join(strong_closure(roots, links, max_depth), ["subscriber_id", "uri"], "left_anti")
+    return cache.select("subscriber_id", "uri").join(strong_closure(roots, links), ["subscriber_id", "uri"], "left_anti")
 
 
 def plan_notifications(before: DataFrame, after: DataFrame, changed: DataFrame) -> DataFrame:

@@ -139,6 +139,15 @@ def test_strong_closure_and_garbage(spark):
     assert rows(publish.collect_garbage(cache, roots, links)) == [("S", "d")]
 
 
+def test_strong_closure_has_no_depth_limit(spark):
+    chain = [f"u{i:02}" for i in range(13)]
+    links = spark.createDataFrame([(a, "p", b) for a, b in zip(chain, [*chain[1:], chain[0]])], "src string, property string, dst string")
+    roots = spark.createDataFrame([("S", "u00")], "subscriber_id string, uri string")
+    assert rows(publish.strong_closure(roots, links)) == [("S", u, i) for i, u in enumerate(chain)]
+    cache = spark.createDataFrame([("S", u) for u in [*chain, "x"]], "subscriber_id string, uri string")
+    assert rows(publish.collect_garbage(cache, roots, links)) == [("S", "x")]
+
+
 def test_lists_and_lifetimes(spark):
     cache = spark.createDataFrame([("S", "a", 1), ("T", "a", 9), ("S", "b", 9)], "subscriber_id string, uri string, last_seen int")
     lists = baselines.cachers_list(cache)
