@@ -111,23 +111,35 @@ def _value(world: World, rules: list[Atomic], left: DataFrame, right: DataFrame)
             found = lhs.join(limits, ["l", "lp"]).where(holds)
         elif op in ("contains", "in text"):
             found = _contains(lhs, rhs.distinct(), op).join(p, ["l", "r", "lp", "rp"])
-        else:  # negated contains: some value isn't held; only distinct values of each parent meet
-            found = lhs.join(p, ["l", "lp"]).join(rhs.distinct(), ["r", "rp"]).where(_compare(op, F.col("lv"), F.col("rv")))
+        else:  # negated contains: some value isn't held, so fewer values are held than there are
+            plain = "contains" if op == "not contains" else "in text"
+            values = rhs.distinct()
+            held = _contains(lhs, values, plain, "lv", "rv").groupBy("uri", "l", "lp", "lv", "r", "rp").agg(F.countDistinct("rv").alias("held"))
+            total = values.groupBy("r", "rp").agg(F.count("*").alias("total"))
+            every = lhs.join(p, ["l", "lp"]).join(total, ["r", "rp"]).join(held, ["uri", "l", "lp", "lv", "r", "rp"], "left")
+            found = every.where(F.coalesce("held", F.lit(0)) < F.col("total"))
         parts.append(found.select("uri", child))
     return union(parts)
 
 
-def _contains(lhs: DataFrame, rhs: DataFrame, op: str, n: int = 12) -> DataFrame:
-    """Text holds value: each value stands under its first n characters, texts meet those among their n-grams; shorter values meet all texts of their group."""
+#: Lengths of the substrings by which texts and the values they hold meet; a value stands under its first n characters, n the largest of these it has.
+WIDTHS = (12, 6, 3, 2, 1)
+
+
+def _contains(lhs: DataFrame, rhs: DataFrame, op: str, *keep: str) -> DataFrame:
+    """Text holds value: texts meet the values that begin with one of their substrings, and the values are then verified.
+
+    Only substrings of lengths that some value needs are made. The empty value is in every text, and joins by its group.
+    """
     text, value = ("lv", "rv") if op == "contains" else ("rv", "lv")
     texts, values = (lhs, rhs) if op == "contains" else (rhs, lhs)
-    long = values.where(F.length(value) >= n).withColumn("gram", F.substring(value, 1, n))
-    held = texts.where(F.length(text) >= n).withColumn("gram", F.explode(grams(F.col(text), n)))
-    held = held.join(long.select("gram").distinct(), "gram", "left_semi")
-    cols = ["uri", "l", "lp", "r", "rp"]
-    found = held.join(long, "gram").where(F.col(text).contains(F.col(value))).select(*cols)
-    short = values.where(F.length(value) < n)
-    return found.unionByName(texts.join(short, F.col(text).contains(F.col(value))).select(*cols))
+    wide = F.coalesce(*[F.when(F.length(value) >= n, n) for n in WIDTHS])
+    values = values.withColumn("n", F.coalesce(wide, F.lit(0))).withColumn("gram", F.substr(F.col(value), F.lit(1), F.col("n")))
+    needed = F.broadcast(values.select("n").distinct())  # one row for each of WIDTHS at most
+    held = texts.where(F.col(text).isNotNull()).withColumn("n", F.explode(F.array(*map(F.lit, (*WIDTHS, 0))))).where(F.col("n") <= F.length(text)).join(needed, "n", "left_semi")
+    held = held.withColumn("gram", F.explode(F.when(F.col("n") == 0, F.array(F.lit(""))).otherwise(grams(F.col(text), F.greatest("n", F.lit(1))))))
+    held = held.join(values.select("n", "gram").distinct(), ["n", "gram"], "left_semi")
+    return held.join(values, ["n", "gram"]).where(F.col(text).contains(F.col(value))).select("uri", "l", "lp", "r", "rp", *keep)
 
 
 def _self(world: World, rules: list[Atomic], left: DataFrame) -> DataFrame:

@@ -46,10 +46,10 @@ class World:
         self.spark, self.registry = ship(spark), registry
         self.frames = {c: registry.bind(c, df) for c, df in frames.items()}
 
-    def columns(self, cls: str, props: list[str]) -> DataFrame:
+    def columns(self, cls: str, props: list[str], below: bool = True) -> DataFrame:
         """uri and properties of a class (and those below it), one row for each combination of set members; missing properties are null."""
         parts = []
-        for c in self.registry.family(cls):
+        for c in self.registry.family(cls) if below else [cls]:
             if c not in self.frames:
                 continue
             df = self.frames[c]
