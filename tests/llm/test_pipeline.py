@@ -60,7 +60,7 @@ def test_stages(spark, folder):
     assert two - three == {i for i in two if kind.get(i) == "leak"}
     mixed = left["mixing"].collect()
     assert {r.doc_id for r in mixed} <= three
-    t = tokens.WordIds(__import__("rulecast._tokenizer_assets", fromlist=["path"]).path("word_bpe_49k.json")).tokenizer
+    t = tokens.UnitIds(__import__("rulecast._tokenizer_assets", fromlist=["path"]).path("word_bpe_49k.json")).tokenizer
     start = 0
     got = sorted(left["token ids"].collect(), key=lambda r: r.start)
     assert len(got) == len(mixed)

@@ -44,19 +44,40 @@ def test_long_segments_use_checkpoints():
         tokens.decode_segment(data, tokens.Frequencies(np.ones(1000)))
 
 
-@settings(max_examples=60, deadline=None)
-@given(st.text(alphabet="abZ.,!'sS é×…3\n\x1c ßΣé<|>-İK", max_size=40))
-def test_word_cache_equals_the_library(text):
+@settings(max_examples=400, deadline=None)
+@given(st.lists(st.text(alphabet="abtsrevmldZ09.,!'\"=<\u0338\u0301\u0327S é×÷ªµ…3٣²\n\x1c\x85\u00a0 ßΣéÉ|>-İKǄ", max_size=40), max_size=4))
+def test_units_equal_the_library(texts):
     t = words().tokenizer
-    assert words().ids([text.encode()])[0] == np.array(t.encode(text, add_special_tokens=False).ids, "<u2").tobytes()
+    want = [np.array(t.encode(x, add_special_tokens=False).ids, "<u2").tobytes() for x in texts]
+    assert words().ids([x.encode() for x in texts]) == want
+
+
+def test_long_texts_and_words_equal_the_library():
+    t = words().tokenizer
+    texts = ["ab c" * 300_000, "x" * 1000 + "'s" * 500, "", "12 <|endoftext|> Ab<|endoftext|>c", "é" * 200 + "n\u0303 " * 100, " ".join(f"w{i}" for i in range(3000))]
+    want = [np.array(t.encode(x, add_special_tokens=False).ids, "<u2").tobytes() for x in texts]
+    assert words().ids([x.encode() for x in texts]) == want
 
 
 def words(held=[]):  # noqa: B006
     if not held:
-        held.append(tokens.WordIds(queries.tokenizer_path(), limit=50))
+        held.append(tokens.UnitIds(queries.tokenizer_path(), limit=50))
     return held[0]
 
 
+def test_one_id_is_cut_into_shards(spark):
+    rows = [(7, f"t {i}") for i in range(300)] + [(7, "same")] * 300 + [(i, "x") for i in range(1000, 1100)] + [(None, "n")]
+    d = spark.createDataFrame(rows, "doc_id long, text string")
+    bounds = tokens.shard_bounds(d, "doc_id", "text", 8)
+    assert len(bounds) == 7 and bounds == sorted(bounds)
+    files = tokens.encode(d, queries.tokenizer_path(), 49408, shards=8)
+    sizes = files.segments().groupBy("shard").agg(F.sum(F.size("keys")).alias("n")).collect()
+    assert len(sizes) == 8 and max(r["n"] for r in sizes) < 250 and sum(r["n"] for r in sizes) == len(rows)
+    got = sorted((r.start, r.id if r.id is not None else -1, r.n_tokens) for r in tokens.decode(files).collect())
+    assert [k for _, k, _ in got] == sorted(k for _, k, _ in got)
+    assert [s for s, _, _ in got] == np.cumsum([0, *[n for *_, n in got[:-1]]]).tolist()
+
+
 def test_written_and_read_back(spark):
     t = words().tokenizer
     for d in (docs(spark), docs(spark).limit(0)):
