@@ -461,7 +461,7 @@ def encode(docs: DataFrame, path: str, vocabulary: int, key: str = "doc_id", tex
     """
     spark = docs.sparkSession
     if shards is None:
-        size = int(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+        size = int(str(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
         shards = max(int(spark.conf.get("spark.sql.shuffle.partitions")), min(-(-size // SHARD_BYTES), 1 << 17))
     bounds = shard_bounds(docs, key, text, shards)
     rows = tokenized(docs, path, key, text, bounds).repartitionById(shards, F.col("shard"))
