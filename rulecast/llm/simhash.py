@@ -18,7 +18,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import column, pieces, written
+from .common import column, maybe_in, pieces, written
 
 #: A block value with more fingerprints than this is split by the blocks of its remaining bits.
 CROWDED = 100_000
@@ -263,11 +263,14 @@ def groups(docs: DataFrame, words: int = 3, max_bits: int = 3, key: str = "doc_i
     and are never a component's name unless all its ids are null.
     """
     own = written(fingerprints(docs, words, key, text), "simhash")
-    least = own.groupBy("fp").agg(F.min("id").alias("least"))
-    found = links(own.select(F.lit(0).alias("s"), "fp").distinct(), max_bits, crowded)
-    label = components(found.select("a", "b"))
-    named = least.join(label.withColumnRenamed("node", "fp"), "fp", "left").select("fp", "least", F.coalesce("label", "fp").alias("label"))
-    first = named.groupBy("label").agg(F.min("least").alias("component_id"))
-    # linked sets are few against all fingerprints, so only they look for their set's least id
-    linked = named.where("label is not null").join(first, "label").select("fp", "component_id")
-    return own.join(linked, "fp").select("id", "fp", "component_id")
+    least = written(own.groupBy("fp").agg(F.min("id").alias("least"), F.count("*").alias("n")), "prints")
+    label = components(links(least.select(F.lit(0).alias("s"), "fp"), max_bits, crowded).select("a", "b"))
+    # only fingerprints that are linked, or that several rows have, name anything else than the row's own id
+    member = least.join(label.withColumnRenamed("node", "fp"), "fp").select("fp", "least", "label")
+    first = member.groupBy("label").agg(F.min("least").alias("component_id"))
+    alone = least.where("n > 1").join(label.select(F.col("node").alias("fp")), "fp", "left_anti").select("fp", F.col("least").alias("component_id"))
+    linked = written(member.join(first, "label").select("fp", "component_id").unionByName(alone), "linked")
+    marked = maybe_in(own, "fp", linked.select("fp"))
+    sure, rest = marked.where("not _maybe").select("id", "fp", F.col("id").alias("component_id")), marked.where("_maybe").select("id", "fp")
+    found = rest.join(linked.withColumnRenamed("fp", "_fp"), F.col("fp") == F.col("_fp"), "left")
+    return sure.unionByName(found.select("id", "fp", F.when(F.col("_fp").isNull(), F.col("id")).otherwise(F.col("component_id")).alias("component_id")))

@@ -239,3 +239,23 @@ def test_chunk_edge_cases(spark):
     got = chunks.repeats(frame(spark)).collect()
     assert {r.id for r in got} == {6, 7, 8}
     assert chunks.removed(frame(spark), chunks.repeats(frame(spark))).count() == len(TEXTS)
+
+
+@settings(max_examples=200, deadline=None)
+@given(st.sets(st.integers(0, 2**32 - 1), max_size=400), st.sets(st.integers(0, 300), max_size=300), st.integers(0, 400))
+def test_bitmaps_differ_in_no_more_bits_than_sets(x, more, cut):
+    x = sorted(x)
+    y = sorted({*x[cut:], *more})
+    a, b = (near_dedup.bitmap(np.array(s, np.uint32)) for s in (x, y))
+    assert near_dedup.apart(a, b) == near_dedup.apart(b, a) <= len(set(x) ^ set(y))
+
+
+def test_scratch_tables_go(spark, tmp_path):
+    from rulecast.llm import common
+
+    with common.scratch(spark):
+        gone = common.written(spark.range(3).toDF("a"), "gone")
+        kept = common.written(gone, "kept", keep=True)
+    assert kept.count() == 3
+    with pytest.raises(Exception, match="[Pp]ath|exist"):
+        gone.count()
