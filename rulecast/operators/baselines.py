@@ -7,13 +7,15 @@ from pyspark.sql import functions as F
 
 from ..plans import lang
 from ..plans.normalize import FLIPPED, Norm, normalize
+from ..plans.graph import Catalog
 from ..schema import Registry
+from . import cascade
 from .cascade import _compare
 from .state import World, union
 
 
-def compile_rule(world: World, n: Norm) -> DataFrame:
-    """(uri) of a normal form as one plain query: filters on each variable, semi-joins from the leaves to the variable that is sent."""
+def compile_rule(world: World, n: Norm, among: DataFrame | None = None) -> DataFrame:
+    """(uri) of a normal form as one plain query: filters on each variable, semi-joins from the leaves to the variable that is sent. among: uris it may take."""
     same = {v: v for v in n.vars}
     for j in n.joins:
         if j[0] == "same":
@@ -28,6 +30,8 @@ def compile_rule(world: World, n: Norm) -> DataFrame:
         own = [x for x, t in same.items() if t == v]
         cls = n.vars[own[0]][2]
         df = world.members({cls}).select("uri").distinct()
+        if among is not None and v == same[n.out]:
+            df = df.join(among.select("uri"), "uri", "left_semi")
         for x in own[1:]:
             df = df.join(world.members({n.vars[x][2]}).select("uri"), "uri", "left_semi")
         for var, prop, op, kind, value in n.consts:
@@ -62,23 +66,33 @@ def compile_rule(world: World, n: Norm) -> DataFrame:
     return holders(same[n.out], frozenset())
 
 
-def evaluate_all(world: World, rules: dict[str, str], registry: Registry, restrict: DataFrame | None = None) -> DataFrame:
-    """(rule_name, uri): every rule over the whole base, one query each. restrict: only these uris are kept (new documents). Cyclic rules aren't for this baseline."""
+def evaluate_all(world: World, rules: dict[str, str], registry: Registry, among: DataFrame | None = None) -> DataFrame:
+    """(rule_name, uri): every rule over the whole base, one query each. among: only these uris are looked at. Cyclic rules aren't for this baseline."""
     parts = []
     for name, text in rules.items():
         for n in normalize(lang.parse(text), registry):
-            found = compile_rule(world, n)
-            if restrict is not None:
-                found = found.join(restrict.select("uri"), "uri", "left_semi")
-            parts.append(found.select(F.lit(name).alias("rule_name"), "uri"))
+            parts.append(compile_rule(world, n, among).select(F.lit(name).alias("rule_name"), "uri"))
     return union(parts).distinct() if parts else world.spark.createDataFrame([], "rule_name string, uri string")
 
 
 def scan_rules(world: World, batch: World, rules: dict[str, str], registry: Registry) -> DataFrame:
-    """Every rule tested on the new documents, without index or shared parts."""
+    """Every rule tested on each new document of `batch`, without index or shared parts; only what the documents refer to is read from the base."""
     return evaluate_all(world, rules, registry, batch.members(set(batch.frames)).select("uri"))
 
 
+def one_by_one(world: World, documents: list[World], catalog: Catalog) -> DataFrame:
+    """(uri, atomic_id): one filter run for each document, as it comes; each pays the fixed costs of a run.
+
+    `world` holds all resources; what isn't in `documents` is registered before them, and its matches are the store of the first run.
+    """
+    rest = world.without(union([d.members(set(d.frames)).select("uri") for d in documents]))
+    store, found = cascade.run(rest, catalog).matches, []
+    for d in documents:
+        found.append(cascade.run(d, catalog, base=world, store=store).matches)
+        store = store.unionByName(found[-1])
+    return cascade.end_matches(union(found), catalog).distinct()
+
+
 def cachers_list(cache: DataFrame) -> DataFrame:
     """(uri, subscribers): who caches each resource."""
     return cache.groupBy("uri").agg(F.array_sort(F.collect_set("subscriber_id")).alias("subscribers"))
@@ -95,6 +109,11 @@ def ttl(cache: DataFrame, now: int, lifetime: int) -> DataFrame:
     return cache.where(F.col("last_seen") + lifetime >= now)
 
 
+def stale_over_time(cache: DataFrame, truth: DataFrame, times: range, lifetime: int) -> DataFrame:
+    """(now, kind, n): `staleness` of what is left of the cache (subscriber_id, uri, last_seen) at each moment."""
+    return union([staleness(ttl(cache.where(F.col("last_seen") <= t), t, lifetime), truth).select(F.lit(t).alias("now"), "kind", "n") for t in times])
+
+
 def staleness(cache: DataFrame, truth: DataFrame) -> DataFrame:
     """(kind, n): entries that no rule matches ('stale') and matches that aren't cached ('missing')."""
     a, b = cache.select("subscriber_id", "uri").distinct(), truth.select("subscriber_id", "uri").distinct()

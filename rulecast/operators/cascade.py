@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from ..plans.catalog import _frame, _table
 from ..plans.graph import Atomic, Catalog
-from .match import affected_triggers, grams
+from .match import affected_triggers, gram, grams
 from .state import World, cut, empty_matches, union
 
 LOWER, UPPER = {">", ">="}, {"<", "<="}
@@ -71,6 +71,15 @@ def _same(world: World, rules: list[Atomic], left: DataFrame, right: DataFrame)
     return both.join(p, ["l", "r"]).select("uri", F.col("child").alias("atomic_id"))
 
 
+def _all(world: World, rules: Rules, touched: DataFrame, whole: DataFrame) -> DataFrame:
+    """Resources that match all parents, by counting how many they match; only resources that match one in `touched` are counted."""
+    rows = [(p, a.id, len(a.parents)) for a in rules for p in a.parents]
+    edges = _table(world.spark, rules.memo, "all", rows, "atomic_id long, child long, k int")
+    some = touched.join(edges, "atomic_id").select("uri", "child").distinct()
+    got = whole.join(edges, "atomic_id").join(some, ["uri", "child"], "left_semi").groupBy("uri", "child", "k").agg(F.countDistinct("atomic_id").alias("n"))
+    return got.where("n = k").select("uri", F.col("child").alias("atomic_id"))
+
+
 def _ref(world: World, rules: list[Atomic], left: DataFrame, right: DataFrame) -> DataFrame:
     parts = []
     for way, near, far in (("out", "src", "dst"), ("in", "dst", "src")):
@@ -122,7 +131,7 @@ def _value(world: World, rules: list[Atomic], left: DataFrame, right: DataFrame)
     return union(parts)
 
 
-#: Lengths of the substrings by which texts and the values they hold meet; a value stands under its first n characters, n the largest of these it has.
+#: Lengths in bytes of the substrings by which texts and the values they hold meet; a value stands under its first n bytes, n the largest of these it has.
 WIDTHS = (12, 6, 3, 2, 1)
 
 
@@ -133,11 +142,11 @@ def _contains(lhs: DataFrame, rhs: DataFrame, op: str, *keep: str) -> DataFrame:
     """
     text, value = ("lv", "rv") if op == "contains" else ("rv", "lv")
     texts, values = (lhs, rhs) if op == "contains" else (rhs, lhs)
-    wide = F.coalesce(*[F.when(F.length(value) >= n, n) for n in WIDTHS])
-    values = values.withColumn("n", F.coalesce(wide, F.lit(0))).withColumn("gram", F.substr(F.col(value), F.lit(1), F.col("n")))
+    wide = F.coalesce(*[F.when(F.octet_length(value) >= n, n) for n in WIDTHS], F.lit(0))
+    values = values.withColumn("n", wide).withColumn("gram", gram(F.col(value), F.col("n")))
     needed = F.broadcast(values.select("n").distinct())  # one row for each of WIDTHS at most
-    held = texts.where(F.col(text).isNotNull()).withColumn("n", F.explode(F.array(*map(F.lit, (*WIDTHS, 0))))).where(F.col("n") <= F.length(text)).join(needed, "n", "left_semi")
-    held = held.withColumn("gram", F.explode(F.when(F.col("n") == 0, F.array(F.lit(""))).otherwise(grams(F.col(text), F.greatest("n", F.lit(1))))))
+    held = texts.where(F.col(text).isNotNull()).withColumn("n", F.explode(F.array(*map(F.lit, (*WIDTHS, 0))))).where(F.col("n") <= F.octet_length(text)).join(needed, "n", "left_semi")
+    held = held.withColumn("gram", F.explode(F.when(F.col("n") == 0, F.array(gram(F.col(text), F.col("n")))).otherwise(grams(F.col(text), F.greatest("n", F.lit(1))))))
     held = held.join(values.select("n", "gram").distinct(), ["n", "gram"], "left_semi")
     return held.join(values, ["n", "gram"]).where(F.col(text).contains(F.col(value))).select("uri", "l", "lp", "r", "rp", *keep)
 
@@ -230,6 +239,9 @@ def level_matches(world: World, rules: list[Atomic], left: DataFrame, right: Dat
     for kind, own in sorted(rules.split(_kind).items()):
         if kind == "SAME":
             parts.append(_same(world, own, left, right))
+        elif kind == "ALL":
+            if changed != "right":
+                parts.append(_all(world, own, left, left if changed is None else whole))
         elif kind == "REF":
             parts.append(_ref(world, own, left, right))
         elif kind == "VALUE":

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from ..plans.graph import Catalog
 from . import cascade
@@ -32,7 +33,7 @@ class Edge:
 
     def world(self) -> World:
         """What the edge holds: the cache with its strong closure, and the local resources."""
-        cached = self.hub.cache().where(f"subscriber_id = '{self.subscriber}'")
+        cached = self.hub.cache().where(F.col("subscriber_id") == F.lit(self.subscriber))
         own = self.hub.world.only(cached.select("uri").distinct())
         return own if self.local is None else own.plus(self.local)
 
@@ -42,8 +43,6 @@ class Edge:
 
 def cache_ratio(hub: Hub, subscriber: str) -> DataFrame:
     """(n_cached, n_all): resources in a subscriber's cache and at the hub."""
-    from pyspark.sql import functions as F
-
-    all_uris = union([df.select("uri") for df in hub.world.frames.values()])
-    n = hub.cache().where(F.col("subscriber_id") == subscriber).agg(F.countDistinct("uri").alias("n_cached"))
-    return n.crossJoin(all_uris.agg(F.count("*").alias("n_all")))
+    n = hub.cache().where(F.col("subscriber_id") == F.lit(subscriber)).select(F.col("uri").alias("cached"), F.lit(None).cast("string").alias("uri"))
+    parts = [df.select(F.lit(None).cast("string").alias("cached"), "uri") for df in hub.world.frames.values()]
+    return union([n, *parts]).agg(F.countDistinct("cached").alias("n_cached"), F.count("uri").alias("n_all"))

@@ -58,22 +58,28 @@ def _join(atoms: DataFrame, index: DataFrame, op: str, strings: bool, small: boo
     return atoms.join(t, on).select("uri", "atomic_id")
 
 
-def grams(col, n=GRAM):
-    """The distinct substrings of n characters (a number or a column) of a text that has so many."""
+def gram(col: Column, n: Column) -> Column:
+    """Hash of the first n bytes."""
+    return F.xxhash64(F.substr(col.cast("binary"), F.lit(1), n))
+
+
+def grams(col: Column, n: Column | int = GRAM) -> Column:
+    """Hashes of the distinct runs of n bytes of a text that has so many. Bytes are reached directly, characters only by a walk from the text's beginning."""
     n = n if isinstance(n, Column) else F.lit(n)
-    return F.array_distinct(F.transform(F.sequence(F.lit(1), F.length(col) - n + 1), lambda i: F.substr(col, i, n)))
+    raw = col.cast("binary")
+    return F.array_distinct(F.transform(F.sequence(F.lit(1), F.octet_length(col) - n + 1), lambda i: F.xxhash64(F.substr(raw, i, n))))
 
 
 def contains_by_grams(atoms: DataFrame, index: DataFrame, widths: Iterable[int] = (1, 2, GRAM)) -> DataFrame:
     """`contains` for many constants: each constant stands under its rarest trigram, values meet those they hold, and are verified.
 
-    widths: lengths of grams that are needed; a constant shorter than a trigram is its own gram.
+    widths: lengths of grams, in bytes, that are needed; a constant shorter than a trigram is its own gram.
     """
-    width = F.least(F.length("value"), F.lit(GRAM))
-    each = index.where(F.length("value") > 0).select("cls", "property", F.col("value").alias("t_value"), "atomic_id", F.explode(grams(F.col("value"), width)).alias("gram"))
+    size = F.octet_length("value")
+    each = index.where(size > 0).select("cls", "property", F.col("value").alias("t_value"), "atomic_id", F.explode(grams(F.col("value"), F.least(size, F.lit(GRAM)))).alias("gram"))
     wanted = each.select("cls", "property", "gram").distinct()
-    of_value = F.array_distinct(F.flatten(F.array(*[F.when(F.length("value") >= w, grams(F.col("value"), w)).otherwise(F.array().cast("array<string>")) for w in sorted(set(widths) - {0})])))
-    held = atoms.where(F.length("value") > 0).select("uri", "cls", "property", "value", F.explode(of_value).alias("gram"))
+    of_value = F.array_distinct(F.flatten(F.array(*[F.when(size >= w, grams(F.col("value"), w)).otherwise(F.array().cast("array<bigint>")) for w in sorted(set(widths) - {0})])))
+    held = atoms.where(size > 0).select("uri", "cls", "property", "value", F.explode(of_value).alias("gram"))
     held = held.join(wanted, ["cls", "property", "gram"], "left_semi")
     often = held.groupBy("cls", "property", "gram").count()
     rare = each.join(often, ["cls", "property", "gram"], "left").groupBy("cls", "property", "t_value", "atomic_id")
@@ -84,7 +90,7 @@ def contains_by_grams(atoms: DataFrame, index: DataFrame, widths: Iterable[int]
 
 
 def _widths(catalog: Catalog, only: set[int] | None) -> set[int]:
-    return {min(len(t.params[3]), GRAM) for t in catalog.triggers if OP_NAMES[t.params[1]] == "CON" and (only is None or t.id in only)}
+    return {min(len(t.params[3].encode()), GRAM) for t in catalog.triggers if OP_NAMES[t.params[1]] == "CON" and (only is None or t.id in only)}
 
 
 @dataclass

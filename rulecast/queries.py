@@ -4,17 +4,18 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from . import metrics
 from . import workloads as wl
 from .functions.uris import uri
 from .operators import baselines, cascade, change, publish
 from .operators.atoms import decompose
 from .operators.edge import Edge, evaluate
 from .operators.hub import Hub
-from .operators.match import affected_triggers
-from .operators.state import World, cut
+from .operators.match import affected_triggers, rank_intervals, rank_ranges, sorted_constants
+from .operators.state import World, cut, union
 from .plans.graph import Catalog
 from .schema import star_registry
 from .sources.tables import Tables
@@ -45,7 +46,7 @@ RULES: dict[str, tuple[str, str, str]] = {
     "trig_not_contains": ("Page", "FROM Page p WHERE NOT p.url contains 'example.net' SEND p", "SELECT 'page/' || page_id || '#p' AS uri FROM pages WHERE NOT contains(url, 'example.net')"),
     "trig_in_text": ("Customer", "FROM Customer c WHERE 'BUILDING and FURNITURE' contains c.c_mktsegment SEND c", "SELECT 'customer/' || c_custkey || '#c' AS uri FROM customer WHERE contains('BUILDING and FURNITURE', c_mktsegment)"),
     "trig_timestamp": ("Event", "FROM Event e WHERE e.ts < TIMESTAMP '2024-01-10T12:00:00' SEND e", "SELECT 'event/' || event_id || '#e' AS uri FROM events WHERE ts < TIMESTAMP '2024-01-10 12:00:00'"),
-    "join_same": ("Part", "FROM Part p WHERE p.p_size < 10 AND p.p_retailprice > 1000 AND p.p_brand contains '1' SEND p", "SELECT 'part/' || p_partkey || '#p' AS uri FROM part WHERE p_size < 10 AND p_retailprice > 1000 AND contains(p_brand, '1')"),
+    "join_same": ("Part", "FROM Part p WHERE p.p_size < 10 AND p.p_retailprice > 905 AND p.p_brand contains '1' SEND p", "SELECT 'part/' || p_partkey || '#p' AS uri FROM part WHERE p_size < 10 AND p_retailprice > 905 AND contains(p_brand, '1')"),
     "join_ref": ("OrderHeader Customer", wl.NATURAL["rich"], "SELECT 'order/' || o_orderkey || '#head' AS uri FROM orders WHERE EXISTS (SELECT 1 FROM customer WHERE c_custkey = o_custkey AND c_acctbal > 5000)"),
     "join_value_eq": ("Customer Supplier", "FROM Customer c, Supplier s WHERE c.nation = s.nation AND s.s_acctbal > 9000 SEND c", "SELECT 'customer/' || c_custkey || '#c' AS uri FROM customer WHERE c_nationkey IN (SELECT s_nationkey FROM supplier WHERE s_acctbal > 9000)"),
     "join_value_gt": ("Customer Supplier", "FROM Customer c, Supplier s WHERE c.c_acctbal > s.s_acctbal AND s.s_acctbal > 8500 SEND c", "SELECT 'customer/' || c_custkey || '#c' AS uri FROM customer WHERE EXISTS (SELECT 1 FROM supplier WHERE s_acctbal > 8500 AND c_acctbal > s_acctbal)"),
@@ -106,14 +107,21 @@ def run_catalog(w: World, c: Catalog, **options) -> DataFrame:
     return publish.route(r.matches, c).select("rule_name", "uri")
 
 
-OID_KEYS = range(0, 15000, 10)
+#: Size of a rule base: one rule for each order key and a tenth more for absent keys, at most the larger of the two sizes that the reference names.
+MOST_RULES = 100_000
+
+
+def rule_keys(spark: SparkSession, sf_dir: str) -> range:
+    last = Tables(spark, sf_dir).read("orders").agg(F.max("o_orderkey")).first()[0]
+    return range(min(MOST_RULES, 0 if last is None else (last + 1) * 11 // 10))
 
 
 def wl_oid(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return run_catalog(world(spark, sf_dir, "OrderHeader"), wl.oid(OID_KEYS))
+    return run_catalog(world(spark, sf_dir, "OrderHeader"), wl.oid(rule_keys(spark, sf_dir)))
 
 
-COMP_LIMITS = [25000.0 * i for i in range(20)]
+#: Of these thresholds an order exceeds a tenth on average: prices lie evenly between 1,000 and 500,000.
+COMP_LIMITS = [401_000.0 + 99 * i for i in range(1000)]
 
 
 def wl_comp(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -124,49 +132,59 @@ SHARES = (1, 5, 10, 20, 50)
 
 
 def wl_comp_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Pairs of order and rule as the share of matched rules grows."""
-    n, parts = 100, None
-    c = wl.comp(range(n), "OrderHeader", "synth")
+    """Pairs of order and rule as the share of matched rules grows, of 10,000 rules; matches stay ranges of rules."""
+    n = 10_000
+    constants, parts = sorted_constants(wl.comp(range(n), "OrderHeader", "synth")), []
     for p in SHARES:
         w = world(spark, sf_dir, "OrderHeader", synth=p * n // 100)
-        got = run_catalog(w, c, matcher="sorted", keep=False).agg(F.lit(p).alias("share"), F.count("*").alias("pairs"))
-        parts = got if parts is None else parts.unionByName(got)
-    return parts
+        parts.append(rank_ranges(w, constants).agg(F.lit(p).alias("share"), F.sum("n").alias("pairs")))
+    return union(parts)
 
 
 def wl_comp_ranks(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The same matches as wl_comp over all orders, kept as ranks: how many thresholds each order exceeds."""
-    from .operators.match import rank_intervals
-
-    return rank_intervals(world(spark, sf_dir, "OrderFacts"), "OrderFacts", "o_totalprice", [500.0 * i for i in range(1000)])
+    """Matches of 100,000 rules over all orders, kept as ranks: how many thresholds each order exceeds."""
+    return rank_intervals(world(spark, sf_dir, "OrderFacts"), "OrderFacts", "o_totalprice", [5.0 * i for i in range(100_000)])
 
 
 def wl_path(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return run_catalog(world(spark, sf_dir, "OrderHeader", "OrderFacts"), wl.path(OID_KEYS))
+    return run_catalog(world(spark, sf_dir, "OrderHeader", "OrderFacts"), wl.path(rule_keys(spark, sf_dir)))
 
 
 def wl_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return run_catalog(world(spark, sf_dir, "OrderHeader", "OrderFacts"), wl.join(OID_KEYS))
+    return run_catalog(world(spark, sf_dir, "OrderHeader", "OrderFacts"), wl.join(rule_keys(spark, sf_dir)))
+
+
+NATURAL_CLASSES = ("OrderHeader", "OrderFacts", "Customer", "Supplier", "Nation", "Region", "Event", "Conversation", "Turn", "Page", "Doc", "Label", "BenchItem", "LineItem", "Part")
 
 
 def wl_natural(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All natural rules in one catalog and one run."""
-    names = [k for k in wl.NATURAL if k not in ("holds_item",)]
     c = Catalog(REGISTRY)
-    for k in names:
-        c.subscribe("S", k, wl.NATURAL[k])
-    w = world(spark, sf_dir, "OrderHeader", "OrderFacts", "Customer", "Supplier", "Nation", "Region", "Event", "Conversation", "Turn", "Page", "Doc", "Label", "LineItem", "Part")
-    return run_catalog(w, c)
+    for k, text in wl.NATURAL.items():
+        c.subscribe("S", k, text)
+    return run_catalog(world(spark, sf_dir, *NATURAL_CLASSES), c)
 
 
 _NATURAL_SQL = {
     "rich": "join_ref", "rich_building_urgent": "natural_urgent", "asia_events": "path_three", "system_turn": "any_turn_role", "user_and_long": "any_two_independent",
-    "net_pages": "trig_contains", "good_docs": "path_two_branches", "richer_supplier": "join_parallel", "big_purchase": "natural_purchase", "flagship": "flagship",
+    "net_pages": "trig_contains", "good_docs": "path_two_branches", "richer_supplier": "join_parallel", "holds_item": "join_value_contains", "big_purchase": "natural_purchase", "flagship": "flagship",
 }
 _RICH_BUILDING = "SELECT 'order/' || o_orderkey || '#head' AS uri FROM orders JOIN customer ON c_custkey = o_custkey WHERE c_acctbal > 5000 AND c_mktsegment = 'BUILDING'"
 SQL_NATURAL = " UNION ALL ".join([f"SELECT '{k}' AS rule_name, uri FROM ({RULES[q][2]}) q_{k}" for k, q in _NATURAL_SQL.items()] + [f"SELECT 'rich_building' AS rule_name, uri FROM ({_RICH_BUILDING}) q_rich_building"])
 
-_KEYED = "SELECT '{}' || k.range AS rule_name, 'order/' || o_orderkey || '#head' AS uri FROM orders JOIN range(0, 15000, 10) k ON o_orderkey = k.range{}"
+_KEYED = "SELECT '{}' || o_orderkey AS rule_name, 'order/' || o_orderkey || '#head' AS uri FROM orders WHERE o_orderkey < 100000{}"
+
+
+def affected_shares(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Affected and all triggers and join rules when all orders are registered against rules of which one in eleven has an absent key."""
+    w = world(spark, sf_dir, "OrderHeader", "OrderFacts")
+    c = wl.join(rule_keys(spark, sf_dir))
+    got = metrics.affected(cascade.run(w, c, count=True), c)
+    return spark.createDataFrame([tuple(got.values())], ", ".join(f"{k} long" for k in got))
+
+
+SQL_AFFECTED = """WITH k AS (SELECT least(100000, (max(o_orderkey) + 1) * 11 // 10) AS n FROM orders), o AS (SELECT count(*) AS m FROM orders WHERE o_orderkey < 100000)
+SELECT CAST(m + 2 AS BIGINT) AS affected_triggers, CAST(n + 2 AS BIGINT) AS triggers, CAST(2 * m AS BIGINT) AS affected_joins, CAST(2 * n AS BIGINT) AS joins FROM k, o"""
 
 
 def shape_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -176,36 +194,25 @@ def shape_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def wl_stream_batches(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Events that arrive in three batches through the hub: the cache after the last equals the one of a single batch. Number of differences."""
-    tables = Tables(spark, sf_dir)
-    rule = {"big": wl.NATURAL["big_purchase"]}
-    ev = tables.frame("Event").withColumn("_b", F.pmod(F.xxhash64("uri"), F.lit(3)) + 1)
-    ev = cut(ev, "events")
+    """Events that arrive in ten batches through the hub, in order of time, one of them sent again: the cache after the last."""
+    t = Tables(spark, sf_dir)
+    tenth = t.read("events").select(uri("event", "event_id", "e").alias("uri"), (F.ntile(10).over(Window.orderBy("ts", "event_id"))).alias("_b"))
+    ev = cut(t.frame("Event").join(tenth, "uri"), "events")
     hub = Hub(spark, REGISTRY)
-    hub.subscribe("E3", rule)
-    for b in range(1, 4):
-        hub.register({"Event": ev.where(F.col("_b") == b).drop("_b")}, batch_id=b, mode="insert_only")
-    hub.register({"Event": ev.where("_b = 2").drop("_b")}, batch_id=2)  # sent again: refused
-    once = evaluate(World(spark, REGISTRY, {"Event": ev.drop("_b")}), rule["big"])
-    return _differences(publish.cached(hub.routed()).select("uri"), once)
-
-
-def _differences(a: DataFrame, b: DataFrame) -> DataFrame:
-    """One row: in how many rows two sets differ."""
-    x = a.distinct().withColumn("_a", F.lit(1)).join(b.distinct().withColumn("_b", F.lit(1)), a.columns, "full_outer")
-    return x.where("_a is null or _b is null").agg(F.count("*").alias("differences"))
-
-
-ZERO = "SELECT CAST(0 AS BIGINT) AS differences"
+    hub.subscribe("E3", {"big": wl.NATURAL["big_purchase"]})
+    for b in range(1, 11):
+        hub.register({"Event": ev.where(F.col("_b") == b).drop("_b")}, batch_id=b)
+    hub.register({"Event": ev.where("_b = 2").drop("_b")}, batch_id=2)  # refused
+    return publish.cached(hub.routed()).select("uri")
 
 
 def stream_equals_batch(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Events through Structured Streaming in four files, one per micro-batch, against one batch: number of differences."""
+    """Events through Structured Streaming in ten files, one per micro-batch: the cache after the last."""
     from .operators.state import shared_path
 
     path = shared_path(spark, "stream")
     ev = Tables(spark, sf_dir).read("events")
-    ev.repartitionByRange(4, "ts", "event_id").write.parquet(f"{path}/in")
+    ev.repartitionByRange(10, "ts", "event_id").write.parquet(f"{path}/in")
     hub = Hub(spark, REGISTRY)
     rule = wl.NATURAL["big_purchase"]
     hub.subscribe("E3", {"big": rule})
@@ -216,7 +223,7 @@ def stream_equals_batch(spark: SparkSession, sf_dir: str) -> DataFrame:
 
     q = stream.start(hub, stream.read_files(spark, f"{path}/in", ev.schema), frames, f"{path}/checkpoint")
     q.awaitTermination(300)
-    return _differences(publish.cached(hub.routed()).select("uri"), evaluate(world(spark, sf_dir, "Event"), rule))
+    return publish.cached(hub.routed()).select("uri")
 
 
 # -- invariance --------------------------------------------------------------------------------------------------------
@@ -232,7 +239,7 @@ def _some_catalog(**options: bool) -> Catalog:
 
 
 def _variant(**options) -> Query:
-    make = {k: v for k, v in options.items() if k in ("share", "order")}
+    make = {k: v for k, v in options.items() if k in ("share", "order", "conjunction")}
     how = {k: v for k, v in options.items() if k not in make}
 
     def query(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -245,25 +252,25 @@ SQL_SOME = " UNION ALL ".join([f"SELECT 'rich' AS rule_name, uri FROM ({RULES['j
 
 
 def batch_split_invariance(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Two insert batches through the three-pass and the one-pass mode, and one batch: number of differences of the stores."""
+    """Even orders and customers first, then the rest: the matches after both batches."""
     w = world(spark, sf_dir, "OrderHeader", "Customer")
     even = lambda df: F.regexp_extract("uri", "/([0-9]+)#", 1).cast("long") % 2 == 0
     c = _some_catalog()
     first = World(spark, REGISTRY, {k: df.where(even(df)) for k, df in w.frames.items()})
     store = change.stored(cascade.run(first, c).matches)
     second = change.apply_batch(first, w, store, c, mode="insert_only")
-    return _differences(second.store, cascade.run(w, c).matches)
+    return publish.route(second.store, c).select("rule_name", "uri")
 
 
 def large_document_invariance(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Conversations turn by turn after their heads, and whole: number of differences."""
+    """Conversations whose turns come after their heads: the matches after both batches."""
     w = world(spark, sf_dir, "Conversation", "Turn")
     c = Catalog(REGISTRY)
     c.subscribe("S", "system", wl.NATURAL["system_turn"])
     heads = World(spark, REGISTRY, {"Conversation": w.frames["Conversation"]})
     store = change.stored(cascade.run(heads, c, base=heads.plus(World(spark, REGISTRY, {"Turn": w.frames["Turn"].limit(0)}))).matches)
     heads = heads.plus(World(spark, REGISTRY, {"Turn": w.frames["Turn"].limit(0)}))
-    return _differences(change.apply_batch(heads, w, store, c, mode="insert_only").store, cascade.run(w, c).matches)
+    return _ends(change.apply_batch(heads, w, store, c, mode="insert_only").store, c)
 
 
 # -- updates -----------------------------------------------------------------------------------------------------------
@@ -357,6 +364,19 @@ def strong_closure(spark: SparkSession, sf_dir: str) -> DataFrame:
     return hub.cache()
 
 
+def strong_chain(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Strong links from each customer key k to 2 k + 1, and from the last ones back to the first: chains as long as the keys have bits, with a cycle."""
+    c = Tables(spark, sf_dir).read("customer").select("c_custkey")
+    last = c.agg(F.max("c_custkey").alias("last"))
+    step = c.join(F.broadcast(last)).select(F.col("c_custkey").cast("string").alias("src"), F.when(2 * F.col("c_custkey") + 1 > F.col("last"), 0).otherwise(2 * F.col("c_custkey") + 1).cast("string").alias("dst"))
+    roots = spark.createDataFrame([("E1", "0"), ("E2", "2")], "subscriber_id string, uri string")
+    return publish.strong_closure(roots, step).select("subscriber_id", "uri", "depth")
+
+
+SQL_CHAIN = """WITH RECURSIVE l AS (SELECT c_custkey AS src, CASE WHEN 2 * c_custkey + 1 > (SELECT max(c_custkey) FROM customer) THEN 0 ELSE 2 * c_custkey + 1 END AS dst FROM customer),
+r(subscriber_id, k, depth) AS (SELECT * FROM (VALUES ('E1', CAST(0 AS BIGINT), 0), ('E2', CAST(2 AS BIGINT), 0)) v UNION SELECT subscriber_id, dst, depth + 1 FROM r JOIN l ON src = k WHERE depth < 60)
+SELECT subscriber_id, CAST(k AS VARCHAR) AS uri, CAST(min(depth) AS INTEGER) AS depth FROM r GROUP BY subscriber_id, k"""
+
 SQL_CLOSURE = """WITH o AS (SELECT * FROM orders WHERE o_orderkey < 100 AND o_orderkey % 5 = 0)
 SELECT 'E2' AS subscriber_id, 'order/' || o_orderkey || '#head' AS uri, 'match' AS reason FROM o UNION SELECT 'E2', 'order/' || o_orderkey || '#facts', 'strong' FROM o UNION SELECT 'E2', 'customer/' || o_custkey || '#c', 'strong' FROM o"""
 
@@ -431,41 +451,65 @@ def edge_local_union(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def base_evaluate_all(spark: SparkSession, sf_dir: str) -> DataFrame:
-    names = [k for k in wl.NATURAL if k not in ("holds_item", "flagship")]
-    w = world(spark, sf_dir, "OrderHeader", "Customer", "Supplier", "Nation", "Region", "Event", "Conversation", "Turn", "Page", "Doc", "Label")
-    return baselines.evaluate_all(w, {k: wl.NATURAL[k] for k in names}, REGISTRY)
+    return baselines.evaluate_all(world(spark, sf_dir, *NATURAL_CLASSES), wl.NATURAL, REGISTRY)
 
 
-SQL_EVALUATE_ALL = f"SELECT * FROM ({SQL_NATURAL}) WHERE rule_name <> 'flagship'"
+def _tenth(df: DataFrame) -> DataFrame:
+    """The documents that come as a batch: every tenth key."""
+    return df.where(F.regexp_extract("uri", "/([0-9]+)#", 1).cast("long") % 10 == 3)
 
 
 def base_scan_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Rules tested on all orders as new documents."""
+    """Rules tested on the orders of a new batch, a tenth of all, which stand among all others."""
     w = world(spark, sf_dir, "OrderHeader", "Customer")
-    return baselines.scan_rules(w, world(spark, sf_dir, "OrderHeader"), {k: wl.NATURAL[k] for k in SOME}, REGISTRY)
+    return baselines.scan_rules(w, World(spark, REGISTRY, {"OrderHeader": _tenth(w.frames["OrderHeader"])}), {k: wl.NATURAL[k] for k in SOME}, REGISTRY)
+
+
+def base_one_by_one(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The nations as documents that are registered one after the other, a filter run for each."""
+    w = world(spark, sf_dir, "Nation", "Region")
+    c = Catalog(REGISTRY)
+    c.subscribe("S", "a", "FROM Nation n WHERE n.region.r_name contains 'A' AND n.n_name contains '1' SEND n")
+    documents = [World(spark, REGISTRY, {"Nation": w.frames["Nation"].where(F.col("uri") == r.uri)}) for r in w.frames["Nation"].select("uri").orderBy("uri").collect()]  # the 25 nations
+    return baselines.one_by_one(w, documents, c).select("uri")
 
 
 def base_cachers_list(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Whom a list of cachers would tell of W10's changed customers; it holds none of them, as only orders match."""
-    old, new, c, store, ch = _w10(spark, sf_dir)
-    lists = baselines.cachers_list(publish.cached(publish.route(store, c)))
-    return baselines.notify_cachers(lists, ch.changed)
+    """Whom a list of cachers would tell of W10's changes, where E1 caches rich customers' orders and E2 rich customers: only of what is cached itself."""
+    t = Tables(spark, sf_dir)
+    old = World(spark, REGISTRY, {"OrderHeader": t.frame("OrderHeader").select("uri", "o_orderpriority", "customer"), "Customer": t.frame("Customer").select("uri", "c_acctbal")})
+    c = Catalog(REGISTRY)
+    c.subscribe("E1", "rich", wl.NATURAL["rich"])
+    c.subscribe("E2", "customers", "FROM Customer c WHERE c.c_acctbal > 5000 SEND c")
+    lists = baselines.cachers_list(publish.cached(publish.route(cascade.run(old, c).matches, c)))
+    return baselines.notify_cachers(lists, change.diff(old, changed_world(old)))
 
 
-SQL_CACHERS = _W10 + "SELECT 'E1' AS subscriber_id, 'REMOVE' AS kind, uri FROM o WHERE gone AND b > 5000"
+SQL_CACHERS = _W10 + """SELECT 'E1' AS subscriber_id, 'REMOVE' AS kind, uri FROM o WHERE gone AND b > 5000
+UNION ALL SELECT 'E2', 'REFRESH', 'customer/' || c_custkey || '#c' FROM customer WHERE c_custkey % 7 = 0 AND c_acctbal > 5000 AND 12000 - c_acctbal <> c_acctbal"""
 
 
-def base_ttl(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Entries last inserted at time (order key modulo 10), seen at time 9 with a lifetime of 5: the stale and the missing against the true cache."""
-    c = Catalog(REGISTRY)
-    c.subscribe("E1", "rich", wl.NATURAL["rich"])
-    w = world(spark, sf_dir, "OrderHeader", "Customer")
-    truth = publish.cached(publish.route(cascade.run(w, c).matches, c))
+def _ttl_cache(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
+    """A cache whose entries were last inserted at time (order key modulo 10), and the matches it ought to hold after W10's changes."""
+    old, new, c, store, ch = _w10(spark, sf_dir)
     key = F.regexp_extract("uri", "/([0-9]+)#", 1).cast("long")
-    return baselines.staleness(baselines.ttl(truth.withColumn("last_seen", key % 10), 9, 5), truth)
+    return publish.cached(publish.route(store, c)).withColumn("last_seen", key % 10), publish.cached(publish.route(ch.store, c))
 
 
-SQL_TTL = f"SELECT 'stale' AS kind, CAST(0 AS BIGINT) AS n UNION ALL SELECT 'missing', count(*) FROM ({RULES['join_ref'][2]}) q WHERE CAST(regexp_extract(uri, '/([0-9]+)#', 1) AS BIGINT) % 10 + 5 < 9"
+def base_ttl(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Stale and missing entries of a time-to-live cache (lifetime 5) at the moments 0 to 14."""
+    cache, truth = _ttl_cache(spark, sf_dir)
+    return baselines.stale_over_time(cut(cache, "cache"), cut(truth, "truth"), range(15), 5)
+
+
+SQL_TTL = _W10 + """, h AS (SELECT n.range AS now, b > 5000 AND o_orderkey % 10 <= n.range AND o_orderkey % 10 + 5 >= n.range AS held, a > 5000 AND NOT gone AS ok FROM o, range(15) n)
+SELECT CAST(now AS INTEGER) AS now, 'stale' AS kind, count(*) FILTER (held AND NOT ok) AS n FROM h GROUP BY now UNION ALL SELECT CAST(now AS INTEGER), 'missing', count(*) FILTER (ok AND NOT held) FROM h GROUP BY now"""
+
+
+def upd_over_deletion(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Candidates of the first pass, the wrong ones among them, and the true removals."""
+    *_, c, _, ch = _w10(spark, sf_dir)
+    return metrics.over_deletion(_ends(ch.candidates, c), _ends(ch.store, c))
 
 
 def base_single_pass_stale(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -536,11 +580,11 @@ def queries() -> dict[str, Query]:
     for f in (
         atoms_order_document, atoms_set_valued, trig_by_grams, wl_oid, wl_comp, wl_comp_sweep, wl_comp_ranks, wl_path, wl_join, wl_natural, shape_counts, wl_stream_batches, stream_equals_batch,
         batch_split_invariance, large_document_invariance, diff_kinds, upd_candidates, upd_wrong_candidates, upd_removed, upd_added, upd_refreshed, upd_notifications,
-        strong_closure, gc_dropped, subscribe_backfill, unsubscribe_removed, rule_on_rule, hub_update, edge_query_path, edge_local_union,
+        affected_shares, upd_over_deletion, strong_chain, base_one_by_one, strong_closure, gc_dropped, subscribe_backfill, unsubscribe_removed, rule_on_rule, hub_update, edge_query_path, edge_local_union,
         base_evaluate_all, base_scan_rules, base_cachers_list, base_ttl, base_single_pass_stale, report_rollup, report_cube, top_rules, latest_version, window_counts, session_counts,
     ):
         out[f.__name__] = f
-    out |= {"nogroups_equal": _variant(groups=False), "noshare_equal": _variant(share=False), "full_delta_equal": _variant(delta="full"), "columnar_equal": _variant(matcher="columnar"), "sorted_equal": _variant(matcher="sorted"), "pairwise_equal": _variant(order="pairwise_shared")}
+    out |= {"nogroups_equal": _variant(groups=False), "noshare_equal": _variant(share=False), "full_delta_equal": _variant(delta="full"), "columnar_equal": _variant(matcher="columnar"), "sorted_equal": _variant(matcher="sorted"), "pairwise_equal": _variant(order="pairwise_shared"), "selectivity_equal": _variant(order="by_selectivity"), "k_ary_equal": _variant(conjunction="k_ary")}
     return out
 
 
@@ -552,14 +596,14 @@ def oracle_sql() -> dict[str, str]:
         "atoms_set_valued": SQL_ATOMS_SET,
         "trig_by_grams": "SELECT 'n' || k.range AS rule_name, 'page/' || page_id || '#p' AS uri FROM pages JOIN range(10, 100) k ON contains(url, '/' || k.range)",
         "wl_oid": _KEYED.format("oid", ""),
-        "wl_comp": "SELECT 'comp' || k.range AS rule_name, 'order/' || o_orderkey || '#facts' AS uri FROM orders JOIN range(20) k ON o_totalprice > 25000 * k.range",
-        "wl_comp_sweep": "SELECT CAST(p AS INTEGER) AS share, (SELECT count(*) FROM orders) * p AS pairs FROM (VALUES (1), (5), (10), (20), (50)) t(p)",
-        "wl_comp_ranks": "SELECT 'order/' || o_orderkey || '#facts' AS uri, count(k.range) AS n FROM orders LEFT JOIN range(1000) k ON o_totalprice > 500 * k.range GROUP BY o_orderkey",
+        "wl_comp": "SELECT 'comp' || k.range AS rule_name, 'order/' || o_orderkey || '#facts' AS uri FROM orders JOIN range(1000) k ON o_totalprice > 401000 + 99 * k.range",
+        "wl_comp_sweep": "SELECT CAST(p AS INTEGER) AS share, (SELECT count(*) FROM orders) * p * 100 AS pairs FROM (VALUES (1), (5), (10), (20), (50)) t(p)",
+        "wl_comp_ranks": "SELECT 'order/' || o_orderkey || '#facts' AS uri, CAST(least(100000, greatest(0, ceil(o_totalprice / 5))) AS BIGINT) AS n FROM orders",
         "wl_path": _KEYED.format("path", ""),
         "wl_join": _KEYED.format("join", " AND contains(o_orderpriority, '-')"),
         "wl_natural": SQL_NATURAL,
         "shape_counts": "SELECT workload, CAST(triggers AS INTEGER) AS triggers, CAST(joins AS INTEGER) AS joins, CAST(rule_groups AS INTEGER) AS rule_groups, CAST(height AS INTEGER) AS height FROM (VALUES ('oid', 50, 0, 0, 0), ('comp', 50, 0, 0, 0), ('path', 51, 50, 1, 1), ('join', 52, 100, 2, 2)) t(workload, triggers, joins, rule_groups, height)",
-        "wl_stream_batches": ZERO, "stream_equals_batch": ZERO, "batch_split_invariance": ZERO, "large_document_invariance": ZERO,
+        "wl_stream_batches": RULES["natural_purchase"][2], "stream_equals_batch": RULES["natural_purchase"][2], "batch_split_invariance": SQL_SOME, "large_document_invariance": RULES["any_turn_role"][2],
         "diff_kinds": "SELECT 'customer/' || c_custkey || '#c' AS uri, 'updated' AS kind FROM customer WHERE c_custkey % 7 = 0 AND 12000 - c_acctbal <> c_acctbal UNION ALL SELECT 'order/' || o_orderkey || '#head', 'deleted' FROM orders WHERE o_orderkey % 11 = 0",
         "upd_candidates": rich + "b > 5000 AND (moved OR gone)",
         "upd_wrong_candidates": rich + "b > 5000 AND (moved OR gone) AND a > 5000 AND NOT gone",
@@ -574,8 +618,12 @@ def oracle_sql() -> dict[str, str]:
         "hub_update": SQL_HUB_UPDATE,
         "edge_query_path": "SELECT 'order/' || o_orderkey || '#head' AS uri FROM orders JOIN customer ON c_custkey = o_custkey WHERE c_acctbal > 0 AND o_orderkey < 100 AND o_orderkey % 5 = 0",
         "edge_local_union": "SELECT 'order/' || o_orderkey || '#head' AS uri FROM orders WHERE o_orderkey < 100 AND o_orderkey % 5 = 0 OR o_orderkey >= 1000 AND o_orderkey < 1010",
-        "base_evaluate_all": SQL_EVALUATE_ALL,
-        "base_scan_rules": SQL_SOME,
+        "base_evaluate_all": SQL_NATURAL,
+        "base_scan_rules": f"SELECT * FROM ({SQL_SOME}) WHERE CAST(regexp_extract(uri, '/([0-9]+)#', 1) AS BIGINT) % 10 = 3",
+        "base_one_by_one": "SELECT 'nation/' || n_nationkey || '#n' AS uri FROM nation JOIN region ON r_regionkey = n_regionkey WHERE contains(r_name, 'A') AND contains(n_name, '1')",
+        "upd_over_deletion": _W10 + "SELECT count(*) AS candidates, count(*) FILTER (a > 5000 AND NOT gone) AS wrong, count(*) FILTER (a <= 5000 OR gone) AS removed FROM o WHERE b > 5000 AND (moved OR gone)",
+        "affected_shares": SQL_AFFECTED,
+        "strong_chain": SQL_CHAIN,
         "base_cachers_list": SQL_CACHERS, "base_ttl": SQL_TTL,
         "base_single_pass_stale": rich + "b > 5000 AND (a <= 5000 OR gone)",
         "report_rollup": SQL_REPORT + "SELECT subscriber_id, rule_name, count(*) AS n FROM m GROUP BY ROLLUP (subscriber_id, rule_name)",
@@ -585,5 +633,5 @@ def oracle_sql() -> dict[str, str]:
         "window_counts": "SELECT CAST(epoch_us(date_trunc('day', ts)) AS BIGINT) AS start, 'ADD' AS kind, count(*) AS n FROM events WHERE event_type = 'purchase' AND value > 100 GROUP BY 1",
         "session_counts": SQL_SESSIONS,
     }
-    out |= dict.fromkeys(("nogroups_equal", "noshare_equal", "full_delta_equal", "columnar_equal", "sorted_equal", "pairwise_equal"), SQL_SOME)
+    out |= dict.fromkeys(("nogroups_equal", "noshare_equal", "full_delta_equal", "columnar_equal", "sorted_equal", "pairwise_equal", "selectivity_equal", "k_ary_equal"), SQL_SOME)
     return out
