@@ -17,9 +17,13 @@ from .state import World, cut, empty_matches, union
 MANIFEST = "gen int, batch_id long, seen array<long>, classes array<string>, rules array<struct<subscriber:string,name:string,text:string>>"
 
 
+#: Batches after which the differences are merged into new tables of all resources and matches.
+MERGE_EVERY = 8
+
+
 @dataclass
 class Snapshot:
-    """A hub's state after a batch: where its tables lie. Each batch writes new tables and then names them, so a failed batch leaves the old ones valid."""
+    """A hub's state after a batch: its tables and their differences. Each batch writes new ones and then names them, so a failed batch leaves the old ones valid."""
 
     batch_id: int
     world: World
@@ -31,9 +35,10 @@ class Hub:
 
     def __init__(self, spark: SparkSession, registry: Registry, frames: dict[str, DataFrame] | None = None, **options: bool):
         self.spark, self.registry, self.options = spark, registry, options
-        self.catalog = Catalog(registry, **{k: v for k, v in options.items() if k in ("share", "order")})
+        self.catalog = Catalog(registry, **{k: v for k, v in options.items() if k in ("share", "order", "conjunction")})
         self.state = Snapshot(-1, World(spark, registry, frames or {}).public(), empty_matches(spark))
         self.seen: set[int] = set()
+        self.batches = 0
         self.texts: dict[tuple[str, str], str] = {}
 
     @property
@@ -89,23 +94,30 @@ class Hub:
         return publish.plan_notifications(had, after, had.where("false").select("uri"))
 
     def register(self, frames: dict[str, DataFrame], removed: DataFrame | None = None, batch_id: int | None = None, mode: str | None = None) -> DataFrame:
-        """New and changed resources by class, and uris that go. A batch id that was seen before changes nothing."""
+        """New and changed resources by class, and uris that go. A batch id that was seen before changes nothing.
+
+        Only the batch and what it changes are written: resources and matches are tables with differences, which are merged every MERGE_EVERY batches.
+        """
         if batch_id is not None and batch_id in self.seen:
             return self.spark.createDataFrame([], "subscriber_id string, kind string, uri string")
         batch = World(self.spark, self.registry, frames).public()
         held = World(self.spark, self.registry, {c: cut(df, "batch") for c, df in batch.frames.items()})
         uris = held.members(set(held.frames)).select("uri") if held.frames else self.spark.createDataFrame([], "uri string")
-        out = uris if removed is None else uris.unionByName(removed.select("uri"))
-        before = self.world.only(out)
-        changes = cut(diff(before, held), "changes")
+        out = cut(uris if removed is None else uris.unionByName(removed.select("uri")), "out")
+        changes = cut(diff(self.world.only(out), held), "changes")
         new = self.world.without(out).plus(held)
-        new = World(self.spark, self.registry, {c: cut(df, "base") for c, df in new.frames.items()})
-        had = publish.cached(self.routed())
-        c = apply_batch(self.world, new, self.state.store, self.catalog, changes, mode or "three_pass")
-        after = publish.cached(self.routed(c.store))
-        fresh = changes.where("kind = 'updated'").select("uri")
-        notes = cut(publish.plan_notifications(had, after, self._with_referrers(new, fresh)), "notes")
-        self.state = Snapshot(self.state.batch_id + 1 if batch_id is None else batch_id, new, c.store)
+        if mode is None:
+            mode = "insert_only" if changes.where("kind <> 'inserted'").isEmpty() else "three_pass"
+        c = apply_batch(self.world, new, self.state.store, self.catalog, changes, mode)
+        fresh = self._with_referrers(new, changes.where("kind = 'updated'").select("uri"))
+        moved = cut(c.lost.select("uri").unionByName(c.won.select("uri")).unionByName(fresh).distinct(), "moved")
+        cached = lambda store: publish.cached(self.routed(store.join(moved, "uri", "left_semi")))
+        notes = cut(publish.plan_notifications(cached(self.state.store), cached(c.store), fresh), "notes")
+        self.batches += 1
+        store = c.store
+        if self.batches % MERGE_EVERY == 0:
+            new, store = World(self.spark, self.registry, {k: cut(df, "base") for k, df in new.frames.items()}), cut(store, "store")
+        self.state = Snapshot(self.state.batch_id + 1 if batch_id is None else batch_id, new, store)
         if batch_id is not None:
             self.seen.add(batch_id)
         return notes

@@ -2,6 +2,8 @@
 
 import random
 
+import pytest
+
 from pyspark.sql import functions as F
 
 from rulecast.operators import baselines, cascade, change, publish
@@ -185,3 +187,55 @@ def test_state_survives_on_disk(spark, tmp_path):
     assert again.save(path) == 1
     again.views()
     assert spark.sql("SELECT count(*) FROM cache WHERE subscriber_id = 'E1'").first()[0] == 2
+
+
+@pytest.mark.parametrize("change_it", [False, True])
+def test_what_a_batch_writes_does_not_grow_with_the_base(spark, monkeypatch, change_it):
+    from rulecast.operators import hub as hub_module
+    from rulecast.operators import state
+
+    written = []
+
+    def counting(df, name="cut"):
+        out = state.cut(df, name)
+        written.append(out.count())
+        return out
+
+    totals = []
+    for n in (40, 4000):
+        hub = Hub(spark, REG)
+        hub.subscribe("E1", {"r": "FROM A a WHERE a.c.n > 4 SEND a"})
+        hub.register({"A": spark.createDataFrame([(f"a{i}", 1, "x", [], f"c{i}") for i in range(n)], SCHEMAS["A"]), "C": spark.createDataFrame([(f"c{i}", 9, "x") for i in range(n)], SCHEMAS["C"])})
+        for module in (hub_module, change, cascade):
+            monkeypatch.setattr(module, "cut", counting)
+        written.clear()
+        first = 0 if change_it else n
+        batch = {"C": spark.createDataFrame([(f"c{i}", 1, "x") for i in range(first, first + 10)], SCHEMAS["C"])}
+        if not change_it:
+            batch["A"] = spark.createDataFrame([(f"a{i}", 1, "x", [], f"c{i - n}") for i in range(n, n + 10)], SCHEMAS["A"])
+        notes = rows(hub.register(batch))
+        assert len(notes) == 10 and {k for _, k, _ in notes} == ({"REMOVE"} if change_it else {"ADD"})
+        totals.append(sum(written))
+        monkeypatch.undo()
+    assert totals[0] == totals[1]
+
+
+def test_differences_are_merged_after_some_batches(spark, monkeypatch):
+    from rulecast.operators import hub as hub_module
+
+    monkeypatch.setattr(hub_module, "MERGE_EVERY", 2)
+    hub = Hub(spark, REG)
+    hub.subscribe("E1", {"r": "FROM C c WHERE c.n > 4 SEND c"})
+    want = set()
+    for b in range(5):
+        hub.register({"C": spark.createDataFrame([(f"c{b}", 9, "x"), (f"c{b - 1}", 1, "x")], SCHEMAS["C"])}, batch_id=b)
+        want = (want | {f"c{b}"}) - {f"c{b - 1}"}
+        assert {u for _, u, _ in rows(hub.cache())} == want
+
+
+def test_edge_names_may_hold_quotes(spark):
+    hub = Hub(spark, REG)
+    hub.subscribe("o'b", {"r": "FROM C c SEND c"})
+    hub.register({"C": spark.createDataFrame([("c1", 9, "x")], SCHEMAS["C"])})
+    assert rows(Edge(hub, "o'b").query("FROM C c SEND c")) == [("c1",)]
+    assert tuple(cache_ratio(hub, "o'b").first()) == (1, 1)

@@ -94,7 +94,7 @@ SET = {
 def test_engine_equals_direct_evaluation_in_every_variant(spark):
     w = many_hosts(spark)
     want = rows(baselines.evaluate_all(w, SET, HOSTS))
-    for make in ({}, {"share": False}, {"order": "pairwise_shared"}):
+    for make in ({}, {"share": False}, {"order": "pairwise_shared"}, {"order": "by_selectivity"}, {"conjunction": "k_ary"}):
         c = Catalog(HOSTS, **make)
         for k, t in SET.items():
             c.subscribe("S", k, t)
@@ -144,14 +144,80 @@ def test_catalog_files(spark, tmp_path):
 
 def test_no_cartesian_products_in_the_engine(spark):
     c = Catalog(HOSTS)
-    for k in "abdef":
+    for k in SET:
         c.subscribe("S", k, SET[k])
+    c.subscribe("S", "not held", "FROM Host h, Host g WHERE NOT g.name contains h.name AND g.port = 9 SEND h")
+    for i in range(3000):  # more constants than are broadcast for a join
+        c.subscribe("S", f"gt{i}", ends=[c.trigger("Host", "port", ">", "num", i / 300)])
     spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
     try:
         plan = cascade.run(many_hosts(spark), c, keep=False).matches._jdf.queryExecution().toString()
     finally:
         spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
     assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan
+    assert "SortMergeJoin [property" not in plan and "SortMergeJoin [cls#" not in plan.replace(", property#", "")
+
+
+def test_registration_is_linear():
+    import time
+
+    from rulecast import workloads
+
+    def seconds(n):
+        began = time.process_time()
+        c = workloads.join(range(n))
+        assert workloads.shape(c) == (n + 2, 2 * n, 2, 2)
+        for i in range(n):
+            c.unsubscribe("S", f"join{i}")
+        assert not c.atomic and not c.needed
+        return time.process_time() - began
+
+    seconds(1000)
+    assert seconds(40_000) < 8 * seconds(10_000)
+
+
+@pytest.mark.parametrize("op", [">", ">=", "<", "<=", "!="])
+def test_many_constants_by_ranks(spark, monkeypatch, op):
+    from rulecast.operators import match
+
+    c = Catalog(HOSTS)
+    limits = [i / 2 for i in range(40)] + [3.5]
+    for i, v in enumerate(limits):
+        c.subscribe("S", f"r{i}", ends=[c.trigger("Host", "port", op, "num", v)])
+    w = many_hosts(spark)
+    want = rows(affected_triggers(w, c))
+    monkeypatch.setattr(match, "INDEX_BYTES", 1)
+    monkeypatch.setattr(match, "SORTED_MOST", 7)
+    c.memo.clear()
+    assert rows(affected_triggers(w, c)) == want
+    assert len(want) == len(set(want)) > 0
+
+
+def test_large_indexes_pass_in_slices(spark, monkeypatch):
+    from rulecast.operators import match
+
+    c = Catalog(HOSTS)
+    for i in range(12):
+        for op in ("!=", "not contains", "in text", "not in text", "contains", "="):
+            c.subscribe("S", f"{op}{i}", ends=[c.trigger("Host", "name", op, "str", f"n{i}")])
+    w = many_hosts(spark)
+    want = rows(affected_triggers(w, c, text="join"))
+    monkeypatch.setattr(match, "INDEX_BYTES", 100)
+    c.memo.clear()
+    assert rows(affected_triggers(w, c, text="grams")) == want
+
+
+def test_contains_between_values_of_all_lengths(spark):
+    names = ["", "a", "b", "é", "aé", "ab", "abc", "xabcdefgh", "abcdefgh", "abcdefghijklmnop", "zzabcdefghijklmnopé", "é" * 9]
+    w = World(spark, HOSTS, {"Host": spark.createDataFrame([(f"d#{i}", n, i % 3) for i, n in enumerate(names)], "uri string, name string, port long")})
+    for text, test in (
+        ("FROM Host h, Host g WHERE g.name contains h.name AND g.port = 1 SEND h", lambda x, y: x in y),
+        ("FROM Host h, Host g WHERE h.name contains g.name AND g.port = 1 SEND h", lambda x, y: y in x),
+        ("FROM Host h, Host g WHERE NOT g.name contains h.name AND g.port = 1 SEND h", lambda x, y: x not in y),
+        ("FROM Host h, Host g WHERE NOT h.name contains g.name AND g.port = 1 SEND h", lambda x, y: y not in x),
+    ):
+        want = sorted({(f"d#{i}",) for i, x in enumerate(names) for j, y in enumerate(names) if j % 3 == 1 and test(x, y)})
+        assert rows(evaluate(w, text)) == want, text
 
 
 def test_metrics(spark):
