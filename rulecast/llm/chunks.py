@@ -23,6 +23,8 @@ BACK = 16
 LARGEST = 192
 #: Chunks of fewer bytes are too common to tell which document came first.
 TELLING = 24
+#: A run of at least INSIDE words is reported too if it and the chunks beside it have over PASSAGE words: it may be the inside of a passage of that length.
+INSIDE, PASSAGE = 8, 50
 
 
 def gear_table(seed: int = 1) -> np.ndarray:
@@ -89,7 +91,8 @@ _SPACE[[32, 9, 10, 11, 12, 13]] = True
 
 
 def chunks(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """(id, start, size, words, digest): the chunks of each text by place in bytes; words counts the words that begin in it. Null and empty texts have none."""
+    """(id, start, size, words, before, after, digest): the chunks of each text by place in bytes; words counts the words that begin in it, before and after
+    those of the chunks beside it (255 at most). Null and empty texts have none."""
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         h = xxhash.xxh3_64_intdigest
@@ -107,34 +110,42 @@ def chunks(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFram
             starts[begin[begin < len(data)]] = ~space[begin[begin < len(data)]]
             total = np.append(0, np.cumsum(starts))
             digest = np.fromiter([h(raw[x:y]) for x, y in zip(a.tolist(), b.tolist())], np.uint64, len(a)).view(np.int64)
-            yield pa.RecordBatch.from_arrays([column(batch, "id").take(pa.array(own)), pa.array(a - begin[own]), pa.array((b - a).astype(np.int32)), pa.array((total[b] - total[a]).astype(np.int32)), pa.array(digest)], names=["id", "start", "size", "words", "digest"])
+            words = np.minimum(total[b] - total[a], 255).astype(np.int32)
+            beside = np.append(0, np.where(own[1:] == own[:-1], words[:-1], 0)).astype(np.int32), np.append(np.where(own[1:] == own[:-1], words[1:], 0), 0).astype(np.int32)
+            yield pa.RecordBatch.from_arrays([column(batch, "id").take(pa.array(own)), pa.array(a - begin[own]), pa.array((b - a).astype(np.int32)), *map(pa.array, (words, *beside)), pa.array(digest)], names=["id", "start", "size", "words", "before", "after", "digest"])
 
     kind = docs.schema[key].dataType.simpleString()
-    return docs.select(F.col(key).alias("id"), F.col(text).cast("string").alias("text")).mapInArrow(run, f"id {kind}, start long, size int, words int, digest long")
+    return docs.select(F.col(key).alias("id"), F.col(text).cast("string").alias("text")).mapInArrow(run, f"id {kind}, start long, size int, words int, before int, after int, digest long")
 
 
 def repeats(docs: DataFrame, least_words: int = 20, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """(id, start, end, words, run_words, first_id, kept): the runs of chunks that other documents hold too, of `least_words` words or more.
+    """(id, start, end, words, run_words, first_id, kept): the runs of chunks that other documents hold too, of `least_words` words or more, or of INSIDE
+    words or more where the run and the chunks beside it, over which the ends of a shared passage lie, have over PASSAGE words.
 
     start and end are bytes of the text. A run is cut where the document that holds it first changes: kept says that it is this one, and
     first_id is the smallest id that holds the part's first long chunk. words counts the part's words and run_words the whole run's. Copies inside one document alone are no repeats. Rows that share an id count as one document; rows with a null id are
     left out, as their order isn't defined. A digest of 64 bits stands for a chunk: a run needs several in a row, so that chance agreement has no effect.
     """
     # place, size and words share one number, which keeps the two shuffles of all chunks narrow
-    packed = (F.col("start") * (1 << 16) + F.col("size") * (1 << 8) + F.least(F.col("words"), F.lit(255))).alias("p")
+    packed = F.expr("((((start * 256 + before) * 256 + after) * 256) + size) * 256 + words").alias("p")
     rows = chunks(docs, key, text).where("id is not null").select("id", packed, "digest")
     shared = rows.groupBy("digest").agg(F.min("id").alias("first_id"), F.max("id").alias("last_id")).where("first_id <> last_id").select("digest", "first_id")
-    found = rows.join(shared, "digest").select("id", "first_id", F.expr("shiftright(p, 16)").alias("start"), F.expr("shiftright(p, 8) & 255").alias("size"), F.expr("p & 255").alias("words"))
+    byte = lambda k: F.expr(f"shiftright(p, {8 * k}) & 255")
+    found = rows.join(shared, "digest").select("id", "first_id", F.expr("shiftright(p, 32)").alias("start"), byte(3).alias("before"), byte(2).alias("after"), byte(1).alias("size"), byte(0).alias("words"))
     order = Window.partitionBy("id").orderBy("start")
-    before = F.lag(F.col("start") + F.col("size")).over(order)
-    found = found.withColumn("new", F.when(before == F.col("start"), 0).otherwise(1))
+    last_end = F.lag(F.col("start") + F.col("size")).over(order)
+    found = found.withColumn("new", F.when(last_end == F.col("start"), 0).otherwise(1))
     found = found.withColumn("run", F.sum("new").over(order.rowsBetween(Window.unboundedPreceding, 0)))
     inside = Window.partitionBy("id", "run").orderBy("start")
     # which document came first is read off the chunks that are long enough to say so; short ones go with those before them
     owns = F.when(F.col("size") >= TELLING, F.col("first_id") == F.col("id"))
     back, ahead = inside.rowsBetween(Window.unboundedPreceding, 0), inside.rowsBetween(0, Window.unboundedFollowing)
     found = found.withColumn("owns", owns).withColumn("kept", F.coalesce(F.last("owns", True).over(back), F.first("owns", True).over(ahead), F.col("first_id") == F.col("id")))
-    found = found.withColumn("all_words", F.sum("words").over(Window.partitionBy("id", "run"))).where(F.col("all_words") >= least_words)
+    whole = Window.partitionBy("id", "run")
+    found = found.withColumn("all_words", F.sum("words").over(whole))
+    # the words beside a run are those before its first chunk and after its last
+    reach = F.col("all_words") + F.min_by("before", "start").over(whole) + F.max_by("after", "start").over(whole)
+    found = found.withColumn("reach", reach).where((F.col("all_words") >= least_words) | (F.col("all_words") >= INSIDE) & (F.col("reach") > PASSAGE))
     found = found.withColumn("part", F.sum(F.when(F.col("kept") == F.lag("kept").over(inside), 0).otherwise(1)).over(back))
     return found.groupBy("id", "run", "part").agg(
         F.min("start").alias("start"), F.max(F.col("start") + F.col("size")).alias("end"), F.sum("words").alias("words"), F.first("all_words").alias("run_words"), F.coalesce(F.min_by("first_id", F.when(F.col("size") >= TELLING, F.col("start"))), F.min("first_id")).alias("first_id"), F.first("kept").alias("kept")

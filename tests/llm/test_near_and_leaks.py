@@ -259,3 +259,77 @@ def test_scratch_tables_go(spark, tmp_path):
     assert kept.count() == 3
     with pytest.raises(Exception, match="[Pp]ath|exist"):
         gone.count()
+
+
+def plain_chunks(raw):
+    """Chunks of a text, byte by byte."""
+    gear, out, begin = chunks.gear_table(), [], 0
+    for i in range(1, len(raw)):
+        h = sum(int(gear[raw[j]]) << (i - 1 - j) for j in range(max(0, i - chunks.BACK), i)) & 0xFFFFFFFF
+        if i >= chunks.BACK and h & chunks.MASK == 0 and raw[i] & 0xC0 != 0x80:
+            out.append((begin, i))
+            begin = i
+    out.append((begin, len(raw)))
+    small = []
+    for a, b in out:
+        while b - a > chunks.LARGEST:
+            c = a + chunks.LARGEST
+            while raw[c] & 0xC0 == 0x80:
+                c -= 1
+            small.append((a, c))
+            a = c
+        small.append((a, b))
+    return small
+
+
+def plain_repeats(docs, least_words=20):
+    space = b" \t\n\r\x0b\x0c"
+    parts, holders = {}, {}
+    for i, t in docs:
+        raw = t.encode()
+        starts = {k for k in range(len(raw)) if raw[k] not in space and (k == 0 or raw[k - 1] in space)}
+        parts[i] = [(a, b, sum(k in starts for k in range(a, b)), raw[a:b]) for a, b in plain_chunks(raw)] if raw else []
+        for *_, c in parts[i]:
+            holders.setdefault(c, set()).add(i)
+    rows = []
+    for i, own in parts.items():
+        runs, last = [], None
+        for k, (a, b, n, c) in enumerate(own):
+            if len(holders[c]) > 1:
+                runs = [*runs, []] if last != k - 1 or not runs else runs
+                runs[-1].append(k)
+                last = k
+        for run in runs:
+            total = sum(own[k][2] for k in run)
+            beside = sum(own[k][2] for k in (run[0] - 1, run[-1] + 1) if 0 <= k < len(own))
+            if not (total >= least_words or total >= chunks.INSIDE and total + beside > chunks.PASSAGE):
+                continue
+            first = [min(holders[own[k][3]]) for k in run]
+            tells = [f == i if own[k][1] - own[k][0] >= chunks.TELLING else None for k, f in zip(run, first)]
+            kept = []
+            for j in range(len(run)):
+                back, ahead = [t for t in tells[: j + 1] if t is not None], [t for t in tells[j:] if t is not None]
+                kept.append(back[-1] if back else ahead[0] if ahead else first[j] == i)
+            cut = [0, *[j for j in range(1, len(run)) if kept[j] != kept[j - 1]], len(run)]
+            for x, y in zip(cut, cut[1:]):
+                ks = run[x:y]
+                long = [first[j] for j in range(x, y) if tells[j] is not None]
+                rows.append((i, own[ks[0]][0], own[ks[-1]][1], sum(own[k][2] for k in ks), total, long[0] if long else min(first[x:y]), kept[x]))
+    return sorted(rows)
+
+
+def test_repeats_equal_brute_force_and_find_passages(spark):
+    rnd = random.Random(5)
+    word = lambda: "".join(rnd.choice("abcdefghijklmnoprstué") for _ in range(rnd.randint(1, 9)))
+    text = lambda n: " ".join(word() for _ in range(n))
+    passages = [text(n) for n in (15, 30, 51, 51, 55, 120)]
+    docs = [(i, " ".join([text(rnd.randint(0, 60)), *rnd.sample(passages, rnd.randint(0, 2)), text(rnd.randint(1, 40))])) for i in range(60)]
+    docs += [(100, docs[3][1]), (101, ""), (102, "é" * 700), (103, "é" * 700 + " x")]
+    got = sorted((r.id, r.start, r.end, r.words, r.run_words, r.first_id, r.kept) for r in chunks.repeats(frame(spark, docs)).collect())
+    assert got == plain_repeats(docs) and len(got) > 40
+    pairs = [text(51) for _ in range(400)]
+    docs = [(2 * i + k, f"{text(30)} {p} {text(30)}") for i, p in enumerate(pairs) for k in (0, 1)]
+    found = {r.id for r in chunks.repeats(frame(spark, docs)).select("id").collect()}
+    assert len(found) >= 0.985 * len(docs)
+    clean = [(i, text(120)) for i in range(400)]
+    assert chunks.repeats(frame(spark, clean)).count() == 0
