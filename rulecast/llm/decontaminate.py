@@ -1,8 +1,8 @@
 """Benchmark decontamination by q-gram filtering.
 
-An item of m bytes that lies in a text with at most e edits shares at least m + 1 - q - q e of its q-grams with it, all on diagonals no more than e
+An item of m characters that lies in a text with at most e edits shares at least m + 1 - q - q e of its q-grams with it, all on diagonals no more than e
 apart. Shared q-grams are counted in overlapping bands of diagonals, so that such a region lies whole in one band; bands that reach the bound are
-verified by an alignment restricted to the band. Texts and items are compared with A-Z lower-cased and white space runs as one space.
+verified by an alignment restricted to the band. Texts and items are compared by code points, with case folded and white space runs as one space.
 """
 
 from __future__ import annotations
@@ -19,21 +19,28 @@ from .common import CHUNK_BYTES, column, pieces
 Q = 8
 #: Benchmark text held by each task at once; a larger benchmark is matched in blocks of this size.
 BLOCK_BYTES = 8 << 20
+#: Postings (a shared q-gram of a text and an item) that are counted at once: repetitive texts and items have as many as the product of their lengths.
+POSTINGS = 1 << 21
 _MIX = np.uint64(0x9E3779B97F4A7C15)
+_STEP = [pow(0xD6E8FEB86659FD93, k, 1 << 64) for k in (1, 2, 4)]
 
 
-def normal(text: bytes) -> bytes:
-    return b" ".join(text.lower().split())
+def normal(text: bytes) -> str:
+    return " ".join(text.decode("utf-8", "replace").casefold().split())
+
+
+def points(text: str) -> np.ndarray:
+    return np.frombuffer(text.encode("utf-32-le", "surrogatepass"), "<u4")
 
 
 def qgrams(data: np.ndarray) -> np.ndarray:
-    """The Q bytes from each position as one number (Q = 8: a little-endian u64)."""
-    n = len(data) - Q + 1
-    if n <= 0:
+    """A hash of the Q = 8 code points from each position. Two q-grams with one hash may make a candidate more, which the alignment turns down."""
+    if len(data) < Q:
         return np.zeros(0, np.uint64)
-    two = data[:-1].astype(np.uint16) | data[1:].astype(np.uint16) << np.uint16(8)
-    four = two[:-2].astype(np.uint32) | two[2:].astype(np.uint32) << np.uint32(16)
-    return four[:-4].astype(np.uint64) | four[4:].astype(np.uint64) << np.uint64(32)
+    out = data.astype(np.uint64) + np.uint64(1)
+    for k, step in zip((1, 2, 4), _STEP):
+        out = out[:-k] + out[k:] * np.uint64(step)
+    return out
 
 
 def budget(length: int, rate: float) -> int:
@@ -41,12 +48,12 @@ def budget(length: int, rate: float) -> int:
     return max(0, min(int(rate * length), (length - Q) // Q))
 
 
-def banded(item: bytes, text: bytes, first: int, last: int, most: int) -> tuple[int, int, int] | None:
+def banded(item: str, text: str, first: int, last: int, most: int) -> tuple[int, int, int] | None:
     """Fewest edits of `item` against a part of `text` whose path stays on the diagonals first..last (text place - item place).
 
     Returns (edits, start, end) with edits <= most (ties: the smallest end), or None.
     """
-    a, b = np.frombuffer(item, np.uint8), np.frombuffer(text, np.uint8)
+    a, b = points(item), points(text)
     m, n, width = len(a), len(b), last - first + 1
     far = np.int32(1 << 20)
     diagonals = np.arange(first, last + 1)
@@ -60,11 +67,11 @@ def banded(item: bytes, text: bytes, first: int, last: int, most: int) -> tuple[
         differs = np.ones(width, np.int32)
         differs[inside] = (b[at[inside] - 1] != a[i - 1]).astype(np.int32)
         best, source = np.where(inside, cost + differs, far), origin
-        up = np.append(cost[1:] + 1, far)  # a byte of the item left out
+        up = np.append(cost[1:] + 1, far)  # a character of the item left out
         take = up < best
         best, source = np.where(take, up, best), np.where(take, np.append(origin[1:], -1), source)
         best = np.where(ok, best, far)
-        # bytes of the text put in: a running minimum along the row
+        # characters of the text put in: a running minimum along the row
         run = np.minimum.accumulate((best - step).astype(np.int64) * (1 << 20) + step)
         through = (run & ((1 << 20) - 1)).astype(np.int64)
         moved = best[through] + (step - through)
@@ -87,7 +94,7 @@ class Index:
         self.need = np.maximum(1, size + 1 - Q - Q * self.edits)
         grams, owner, place = [], [], []
         for k, (_, t) in enumerate(self.items):
-            g = qgrams(np.frombuffer(t, np.uint8))
+            g = qgrams(points(t))
             grams.append(g)
             owner.append(np.full(len(g), k, np.int64))
             place.append(np.arange(len(g)))
@@ -101,11 +108,20 @@ class Index:
         self.seen[(self.gram * _MIX) >> np.uint64(64 - self.bits)] = True
         self.short = [k for k, (_, t) in enumerate(self.items) if len(t) < Q]
 
+    @staticmethod
+    def _slices(times: np.ndarray) -> Iterator[tuple[int, int]]:
+        """Runs of positions with about POSTINGS postings."""
+        total, x = np.cumsum(times), 0
+        while x < len(times):
+            y = max(x + 1, int(np.searchsorted(total, (total[x - 1] if x else 0) + POSTINGS, "right")))
+            yield x, y
+            x = y
+
     def search(self, texts: list[bytes]) -> list[tuple[int, int, int, int, int]]:
         """(text, item id, start, end, edits): for each text and item the place with the fewest edits, the first of equals."""
         out = []
         own = [normal(t) for t in texts]
-        joined = np.frombuffer((b"\0" * Q).join(own) + b"\0" * Q, np.uint8)
+        joined = points(("\0" * Q).join(own) + "\0" * Q)
         size = np.fromiter(map(len, own), np.int64, len(own))
         begin = np.cumsum(size + Q) - (size + Q)
         if len(self.gram):
@@ -114,17 +130,19 @@ class Index:
             k = np.minimum(np.searchsorted(self.gram, g[may]), len(self.gram) - 1)
             hit = self.gram[k] == g[may]
             may, k = may[hit], k[hit]
-            times = self.n[k]
-            pos = np.repeat(may, times)
-            post = np.repeat(self.at[k], times) + np.arange(len(pos)) - np.repeat(np.cumsum(times) - times, times)
-            item, doc = self.owner[post], np.searchsorted(begin, pos, "right") - 1
-            diagonal = pos - begin[doc] - self.place[post]
-            step = self.edits[item] + 1
-            low = np.floor_divide(diagonal, step)
-            pair = doc * len(self.items) + item
             reach = np.int64(1) << 32
-            key = np.concatenate([pair * reach + low + (reach >> 1), pair * reach + low - 1 + (reach >> 1)])
-            key, count = np.unique(key, return_counts=True)
+            kept: list[tuple[np.ndarray, np.ndarray]] = []
+            for x, y in self._slices(self.n[k]):
+                own_k, times = k[x:y], self.n[k[x:y]]
+                pos = np.repeat(may[x:y], times)
+                post = np.repeat(self.at[own_k], times) + np.arange(len(pos)) - np.repeat(np.cumsum(times) - times, times)
+                item, doc = self.owner[post], np.searchsorted(begin, pos, "right") - 1
+                low = np.floor_divide(pos - begin[doc] - self.place[post], self.edits[item] + 1)
+                pair = (doc * len(self.items) + item) * reach + low + (reach >> 1)
+                kept.append(np.unique(np.concatenate([pair, pair - 1]), return_counts=True))
+            keys = np.concatenate([np.zeros(0, np.int64), *(x for x, _ in kept)])
+            key, at = np.unique(keys, return_inverse=True)
+            count = np.bincount(at, np.concatenate([np.zeros(0, np.int64), *(n for _, n in kept)]), len(key)).astype(np.int64)
             pair, band = key // reach, key % reach - (reach >> 1)
             enough = count >= self.need[pair % len(self.items)]
             best: dict[int, tuple[int, int, int]] = {}
@@ -150,9 +168,9 @@ class Index:
 
 
 def matches(docs: DataFrame, benchmark: DataFrame, rate: float = 0.06, key: str = "doc_id", text: str = "text", block_bytes: int = BLOCK_BYTES) -> DataFrame:
-    """(id, item_id, start, end, edits): documents that hold a benchmark item with at most rate * length edits; places in the normalized text, in bytes.
+    """(id, item_id, start, end, edits): documents that hold a benchmark item with at most rate * length edits; places in the normalized text, in characters.
 
-    Null or empty texts and items match nothing. Items of under Q bytes must occur as they are. Repeated rows each match. A benchmark larger than
+    Null or empty texts and items match nothing. Items of under Q characters must occur as they are. Repeated rows each match. A benchmark larger than
     `block_bytes` is matched block by block, each block against all documents.
     """
     items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").cast("string").alias("text")).where("text is not null and item_id is not null").dropDuplicates()

@@ -41,9 +41,10 @@ def targets(sizes: DataFrame, weights: tuple[int, ...] = (5, 2, 1), most: int =
     return s.select("source", "source_size", "weight", F.coalesce(target, F.lit(0.0)).alias("target"))
 
 
-def draw(key: str, seed: str) -> Column:
-    """A number in [0, 1) from the MD5 of seed and id."""
-    return F.expr(f"cast(conv(substr(md5(cast(concat('{seed}:', coalesce(cast({key} as string), '')) as binary)), 1, 12), 16, 10) as double) / 281474976710656D")
+def draw(key: str, seed: str, text: str = "text") -> Column:
+    """A number in [0, 1) from the MD5 of seed and id; a null id gives way to the MD5 of the text, so that such rows draw apart."""
+    name = f"coalesce(cast({key} as string), md5(cast(coalesce({text}, '') as binary)))"
+    return F.expr(f"cast(conv(substr(md5(cast(concat('{seed}:', {name}) as binary)), 1, 12), 16, 10) as double) / 281474976710656D")
 
 
 def copies(docs: DataFrame, seed: str = "mix", weights: tuple[int, ...] = (5, 2, 1), most: int = 3, key: str = "doc_id", text: str = "text", source: str = "source") -> DataFrame:
@@ -58,7 +59,7 @@ def copies(docs: DataFrame, seed: str = "mix", weights: tuple[int, ...] = (5, 2,
     out = kept.join(per, F.col("_source").eqNullSafe(F.col("_s")), "left")
     rate = F.when(F.col("_source_size") > 0, F.col("_target") / F.col("_source_size").cast("double")).otherwise(F.lit(0.0))
     out = out.withColumn("_rate", rate)
-    more = F.when(draw(key, seed) < F.col("_rate") - F.floor("_rate"), F.lit(1)).otherwise(F.lit(0))
+    more = F.when(draw(key, seed, text) < F.col("_rate") - F.floor("_rate"), F.lit(1)).otherwise(F.lit(0))
     return out.withColumn("_copies", (F.floor("_rate") + more).cast("long")).drop("_s", "_source", "_rate")
 
 
@@ -71,7 +72,7 @@ def mixed(docs: DataFrame, **options) -> DataFrame:
 
 #: DuckDB SQL for op4 with the settings above.
 SQL = r"""
-WITH d AS (SELECT doc_id, source, CAST(coalesce(len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0) AS BIGINT) AS size FROM documents),
+WITH d AS (SELECT doc_id, source, CAST(coalesce(len(regexp_extract_all(text, '[^\x20\x09-\x0D]+')), 0) AS BIGINT) AS size, coalesce(CAST(doc_id AS VARCHAR), md5(coalesce(text, ''))) AS name FROM documents),
 s AS (SELECT source, CAST(sum(size) AS BIGINT) AS source_size FROM d GROUP BY source),
 w AS (SELECT *, CAST([5, 2, 1][CAST((row_number() OVER (ORDER BY source ASC NULLS LAST) - 1) % 3 AS INTEGER) + 1] AS BIGINT) AS weight, source_size * 3 AS cap FROM s),
 r AS (SELECT *, cap / CAST(weight AS DOUBLE) AS o,
@@ -83,7 +84,7 @@ f AS (SELECT arg_min(level, o * 1e6 + done_weight) AS final FROM l WHERE CAST(ca
 t AS (SELECT source, source_size, CASE WHEN CAST(cap AS DOUBLE) <= CAST(weight AS DOUBLE) * final THEN CAST(cap AS DOUBLE) ELSE CAST(weight AS DOUBLE) * final END AS target FROM l, f),
 j AS (SELECT d.doc_id, d.size, t.source_size, t.target,
         CASE WHEN t.source_size > 0 THEN t.target / CAST(t.source_size AS DOUBLE) ELSE 0.0 END AS rate,
-        CAST(CAST('0x' || substr(md5('mix:' || coalesce(CAST(d.doc_id AS VARCHAR), '')), 1, 12) AS UBIGINT) AS DOUBLE) / 281474976710656.0 AS u
+        CAST(CAST('0x' || substr(md5('mix:' || d.name), 1, 12) AS UBIGINT) AS DOUBLE) / 281474976710656.0 AS u
       FROM d JOIN t ON d.source IS NOT DISTINCT FROM t.source)
 SELECT doc_id, size, source_size, target, size * (CAST(floor(rate) AS BIGINT) + CASE WHEN u < rate - floor(rate) THEN 1 ELSE 0 END) AS taken FROM j
 """

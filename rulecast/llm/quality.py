@@ -92,12 +92,12 @@ class Space:
 def train(docs: DataFrame, labels: DataFrame, *, per_class: int = 2048, axes: int = 48, most_terms: int = 1024, neighbours: int = 25, power: int = 16, fold: tuple[int, int] = (3, 1)) -> Space:
     """Fit on labelled rows outside the held-out fold: at most `per_class` for each label value, first by a hash of the id; `per_class` bounds what is broadcast.
 
-    Null labels and ids are left out. Without labelled rows every score is one half.
+    Null labels and ids are left out; of an id's labels that contradict each other the lower counts. Without labelled rows every score is one half.
     """
     mod, out = fold
-    known = labels.where(crc_mod("doc_id", mod) != out).where("doc_id is not null and quality is not null").select("doc_id", F.col("quality").cast("int").alias("label"))
+    known = labels.where(crc_mod("doc_id", mod) != out).where("doc_id is not null and quality is not null").groupBy("doc_id").agg(F.min(F.col("quality").cast("int")).alias("label"))
     order = F.expr("md5(cast(concat('q:', cast(doc_id as string)) as binary))")
-    picked = known.where("label = 1").orderBy(order, "doc_id").limit(per_class).unionByName(known.where("label = 0").orderBy(order, "doc_id").limit(per_class)).dropDuplicates(["doc_id"])
+    picked = known.where("label = 1").orderBy(order, "doc_id").limit(per_class).unionByName(known.where("label = 0").orderBy(order, "doc_id").limit(per_class))
     rows = docs.select("doc_id", F.col("text").cast("string").alias("text")).join(F.broadcast(picked), "doc_id").select("doc_id", "label", "text")
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -141,15 +141,15 @@ def train(docs: DataFrame, labels: DataFrame, *, per_class: int = 8000, prior: f
     """Fit on labelled rows outside the held-out fold: at most `per_class` for each label value, first by a hash of the id.
 
     Of these, two thirds give the token counts (each text once) and one third the calibration. Without rows of both classes the model knows no token
-    and scores all texts alike. Null labels and ids are left out.
+    and scores all texts alike. Null labels and ids are left out; of labels that contradict each other, for one id or one text, toxic counts.
     """
     mod, out = fold
-    known = labels.where(crc_mod("doc_id", mod) != out).where("doc_id is not null and toxic is not null").select("doc_id", F.col("toxic").cast("int").alias("label"))
+    known = labels.where(crc_mod("doc_id", mod) != out).where("doc_id is not null and toxic is not null").groupBy("doc_id").agg(F.max(F.col("toxic").cast("int")).alias("label"))
     order = F.expr("md5(cast(concat('s:', cast(doc_id as string)) as binary))")
     picked = known.where("label = 1").orderBy(order, "doc_id").limit(per_class).unionByName(known.where("label = 0").orderBy(order, "doc_id").limit(per_class))
     # at most 2 * per_class ids: a bounded side
-    rows = docs.select("doc_id", F.col("text").cast("string").alias("text")).join(F.broadcast(picked.dropDuplicates(["doc_id"])), "doc_id")
-    rows = rows.withColumn("h", F.expr("md5(cast(coalesce(text, '') as binary))")).select("h", "text", "label").dropDuplicates(["h"])
+    rows = docs.select("doc_id", F.col("text").cast("string").alias("text")).join(F.broadcast(picked), "doc_id")
+    rows = rows.withColumn("h", F.expr("md5(cast(coalesce(text, '') as binary))")).groupBy("h").agg(F.max("label").alias("label"), F.any_value("text").alias("text"))
     rows = rows.withColumn("calibrates", F.expr("conv(substr(h, 1, 4), 16, 10) % 3 = 0")).persist()
 
     def tally(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

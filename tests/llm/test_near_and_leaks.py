@@ -164,7 +164,7 @@ def test_items_within_the_edit_budget_are_found(seed):
     for i, item in items:
         p = decontaminate.normal(item)
         e = decontaminate.budget(len(p), 0.06)
-        b = bytearray(p)
+        b = bytearray(p.encode())
         for _ in range(rnd.randint(0, e + 2)):
             k = rnd.randrange(len(b))
             kind = rnd.randrange(3)
@@ -333,3 +333,15 @@ def test_repeats_equal_brute_force_and_find_passages(spark):
     assert len(found) >= 0.985 * len(docs)
     clean = [(i, text(120)) for i in range(400)]
     assert chunks.repeats(frame(spark, clean)).count() == 0
+
+
+def test_items_are_compared_by_folded_characters(monkeypatch):
+    item = "Où est la bibliothèque municipale de Besançon, s'il vous plaît ?"
+    index = decontaminate.Index([(7, item.encode())], 0.06)
+    texts = [f"avant {item.upper()} après", item.replace("è", "x").replace("ç", "y"), item.replace(" ", " \n"), "ab" * 300]
+    assert [(d, i, n) for d, i, _, _, n in sorted(index.search([t.encode() for t in texts]))] == [(0, 7, 0), (1, 7, 2), (2, 7, 0)]
+    loop = decontaminate.Index([(1, b"ab" * 60), (2, b"ab" * 40 + b"c" + b"ab" * 20)], 0.06)
+    raw = [b"ab" * 500, b"x" + b"ba" * 200, b"ab" * 45 + b"c" + b"ab" * 45]
+    want = sorted(loop.search(raw))
+    monkeypatch.setattr(decontaminate, "POSTINGS", 50)
+    assert sorted(loop.search(raw)) == want and want
