@@ -3,10 +3,15 @@
 A page's tokens are its scheme, host labels, path segments (digits as #), query keys and fragment. FP-growth finds the token combinations that go
 with blocked pages among the labelled ones; combinations with enough support and confidence are kept. An inverted
 index, each combination under its rarest token, finds those that a page's tokens hold. All of it is DataFrame and MLlib code inside the JVM.
+
+Pages have no labels of their own. The number that a path names is taken for a document's, whose label the page gets; in the given tables that link tells nothing
+about urls (the share of bad pages is alike on every host), and then no combination passes the test against chance and the fixed rules decide alone.
 """
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -53,24 +58,33 @@ def document_number(path: str = "path") -> Column:
     return F.expr(f"try_cast(regexp_extract({path}, '/([0-9]+)', 1) as bigint)")
 
 
-def mine(labelled: DataFrame, least_share: float = 0.0005, least_count: int = 5, least_confidence: float = 0.6) -> DataFrame:
+def mine(labelled: DataFrame, least_share: float = 0.0005, least_count: int = 5, least_confidence: float = 0.6, chance: float = 0.05) -> DataFrame:
     """(antecedent, confidence, n): token combinations that go with label true, from (tokens, bad).
 
-    Support is at least least_count pages and least_share of them.
+    Support is at least least_count pages and least_share of them. A combination must also be unlikely by chance: of n pages with it, a share c as high as
+    seen among pages of which p are bad has a probability of at most exp(-n KL(c, p)) (Chernoff), and that, times the number of combinations with
+    enough support, mustn't exceed `chance`. Labels that say nothing about urls thus give no rules.
     """
     from pyspark.ml.fpm import FPGrowth
 
     spark = labelled.sparkSession
     empty = spark.createDataFrame([], "antecedent array<string>, confidence double, n long")
     rows = labelled.where("bad is not null and size(tokens) > 0")
-    total = rows.count()
-    if not total:
+    seen = rows.agg(F.count("*").alias("total"), F.count_if("bad").alias("bad")).first()
+    total = seen["total"]
+    if not seen["bad"]:
         return empty
     items = rows.select(F.when(F.col("bad"), F.concat("tokens", F.array(F.lit(LABEL)))).otherwise(F.col("tokens")).alias("items"))
     least = max(least_count, int(-(-least_share * total // 1)))
     model = FPGrowth(itemsCol="items", minSupport=min(1.0, max(0.0, (least - 0.5) / total)), minConfidence=least_confidence).fit(items)
+    tested = model.freqItemsets.where(F.array_contains("items", LABEL) & (F.size("items") > 1)).count()
     rules = model.associationRules.where(F.element_at("consequent", 1) == LABEL).select(F.array_sort("antecedent").alias("antecedent"), "confidence", F.round(F.col("support") * total).cast("long").alias("n"))
-    return rules
+    c, p = F.col("confidence"), seen["bad"] / total
+    if p == 1:
+        return rules.where("false")
+    rest = F.when(c < 1, (1 - c) * F.log((1 - c) / (1 - p))).otherwise(F.lit(0.0))
+    surprise = F.round(F.col("n") / c) * (c * F.log(c / p) + rest)
+    return rules.where((c > p) & (surprise >= math.log(max(1, tested) / chance)))
 
 
 def matched(pages: DataFrame, rules: DataFrame) -> DataFrame:
@@ -118,7 +132,10 @@ b AS (SELECT doc_id, max(CASE WHEN quality = 0 OR toxic = 1 THEN 1 ELSE 0 END) A
 k AS (SELECT tokens, bad FROM t JOIN b ON number = doc_id WHERE len(tokens) > 0),
 n AS (SELECT greatest(5, CAST(ceil(0.0005 * count(*)) AS BIGINT)) AS least FROM k),
 m AS (SELECT list_filter(tokens, lambda x, i: (mask >> CAST(i - 1 AS INTEGER)) & 1 = 1) AS antecedent, bad FROM (SELECT tokens, bad, unnest(range(1, 1 << CAST(len(tokens) AS INTEGER))) AS mask FROM k)),
-r AS (SELECT antecedent, sum(bad) / CAST(count(*) AS DOUBLE) AS confidence FROM m GROUP BY antecedent HAVING sum(bad) >= (SELECT least FROM n) AND sum(bad) / CAST(count(*) AS DOUBLE) >= 0.6),
+e AS (SELECT antecedent, count(*) AS n, sum(bad) / CAST(count(*) AS DOUBLE) AS confidence FROM m GROUP BY antecedent HAVING sum(bad) >= (SELECT least FROM n)),
+q AS (SELECT (SELECT avg(bad) FROM k) AS p, (SELECT count(*) FROM e) AS tested),
+r AS (SELECT antecedent, confidence FROM e, q WHERE confidence >= 0.6 AND confidence > p AND p < 1
+        AND n * (confidence * ln(confidence / p) + CASE WHEN confidence < 1 THEN (1 - confidence) * ln((1 - confidence) / (1 - p)) ELSE 0 END) >= ln(tested / 0.05)),
 f AS (SELECT s.tokens, max(confidence) AS confidence FROM (SELECT DISTINCT tokens FROM t) s JOIN r ON list_has_all(s.tokens, r.antecedent) GROUP BY s.tokens),
 x AS (SELECT page_id, host, path, confidence, CASE
         WHEN (host = 'www.example.com' OR ends_with(host, '.www.example.com')) AND starts_with(path, '/en/') THEN 'www.example.com/en/'

@@ -157,6 +157,25 @@ def test_urls(spark):
 
 
 def test_mined_combinations(spark):
-    rows = [(["a", "b"], True)] * 8 + [(["a", "c"], False)] * 8 + [(["b", "c"], True)] * 3 + [(["b"], False)] * 2
-    rules = {tuple(r.antecedent): (round(r.confidence, 3), r.n) for r in url_filter.mine(spark.createDataFrame(rows, "tokens array<string>, bad boolean")).collect()}
-    assert rules == {("b",): (round(11 / 13, 3), 11), ("a", "b"): (1.0, 8)}
+    schema = "tokens array<string>, bad boolean"
+    rows = [(["a", "b"], True)] * 80 + [(["a", "c"], False)] * 80 + [(["b", "c"], True)] * 30 + [(["b"], False)] * 20
+    rules = {tuple(r.antecedent): (round(r.confidence, 3), r.n) for r in url_filter.mine(spark.createDataFrame(rows, schema)).collect()}
+    assert rules == {("b",): (round(11 / 13, 3), 110), ("a", "b"): (1.0, 80), ("b", "c"): (1.0, 30)}
+    few = [(t, y) for t, y in rows[::20]]  # the same shares, but too few pages to tell
+    assert url_filter.mine(spark.createDataFrame(few, schema), least_count=1).count() == 0
+
+
+def test_labels_without_signal_give_no_rules_and_signal_holds_on_other_pages(spark):
+    rnd = np.random.default_rng(3)
+    schema = "tokens array<string>, bad boolean"
+    pages = [sorted({f"h:{rnd.integers(12)}", f"p:{rnd.integers(8)}", f"q:{rnd.integers(5)}"}) for _ in range(2000)]
+    chance = spark.createDataFrame([(t, bool(rnd.random() < 0.25)) for t in pages], schema)
+    assert url_filter.mine(chance).count() == 0
+    spam = [(t, bool(rnd.random() < (0.95 if {"h:3", "p:1"} <= set(t) else 0.1))) for t in pages]
+    rules = url_filter.mine(spark.createDataFrame(spam[:1500], schema))
+    assert ("h:3", "p:1") in {tuple(r.antecedent) for r in rules.collect()}
+    held_out = spark.createDataFrame(spam[1500:], schema)
+    found = held_out.join(url_filter.matched(held_out, rules), "tokens")
+    assert found.count() >= 3 and found.where("bad").count() >= 0.8 * found.count()
+
+
