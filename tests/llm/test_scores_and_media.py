@@ -230,3 +230,19 @@ def test_random_values_behind_names_and_in_paths():
     assert found >= 54  # the battery drops one in a hundred
     # tokens that aren't random count as tested
     assert [x[2] for x in secret_scan.candidates("a" * 30 + " " + "ab" * 20, [], language, 0.01)] == [-1, -1]
+
+
+def test_features_equal_plain_counts(spark):
+    rows = [(1, "Some text, some more text. " * 40), (2, ""), (3, None), (4, "é" * 3000), (5, "ab\n" * 20_000)]
+    d = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r.id: r for r in tiff.payloads(tiff.stored(d)).collect()}
+    for i, t in rows:
+        raw = (t or "").encode()
+        body = raw + b" " * (max(1, -(-len(raw) // 192)) * 192 - len(raw))
+        n, mean = len(body), sum(body) * 1000 // len(body)
+        lines = [body[k : k + 192] for k in range(0, n, 192)]
+        step = sum(abs(a - b) for line in lines for a, b in zip(line, line[1:]))
+        var = 1000 * (n * sum(b * b for b in body) - sum(body) ** 2) // (n * n)
+        mode = min(set(body), key=lambda b: (-body.count(b), b))
+        want = f"pages={-(-len(lines) // tiff.PAGE_ROWS)};lines={len(lines)};mean={mean};var={var};step={1000 * step // n};mode={mode}"
+        assert got[i].feature == want and got[i].payload_bytes == n and got[i].n_bytes == len(raw)
