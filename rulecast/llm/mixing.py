@@ -9,6 +9,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from .common import written
+
 #: A word is a run of characters other than ASCII white space.
 WORD = "[^\\\\x20\\\\x09-\\\\x0D]+"
 
@@ -53,14 +55,15 @@ def copies(docs: DataFrame, seed: str = "mix", weights: tuple[int, ...] = (5, 2,
     Null and empty texts have size 0; a source of size 0 takes none of its rows. Rows that repeat an id share its draw. An empty table
     gives an empty one. The sources' sizes are summed before they are shuffled, so a hot source costs no more than any other.
     """
-    kept = docs.withColumn("_size", size_of(text)).withColumn("_source", F.col(source))
+    kept = docs.withColumn("_size", size_of(text)).withColumn("_source", F.col(source)).withColumn("_draw", draw(key, seed, text))
     per = targets(kept.groupBy(F.col("_source").alias("source")).agg(F.sum("_size").alias("source_size")), weights, most)
-    per = per.select(F.col("source").alias("_s"), F.col("source_size").alias("_source_size"), F.col("target").alias("_target"))
+    # written, so that its size is known: few sources are broadcast, and documents are shuffled only where there are very many
+    per = written(per.select(F.col("source").alias("_s"), F.col("source_size").alias("_source_size"), F.col("target").alias("_target")), "targets", keep=True)
     out = kept.join(per, F.col("_source").eqNullSafe(F.col("_s")), "left")
     rate = F.when(F.col("_source_size") > 0, F.col("_target") / F.col("_source_size").cast("double")).otherwise(F.lit(0.0))
     out = out.withColumn("_rate", rate)
-    more = F.when(draw(key, seed, text) < F.col("_rate") - F.floor("_rate"), F.lit(1)).otherwise(F.lit(0))
-    return out.withColumn("_copies", (F.floor("_rate") + more).cast("long")).drop("_s", "_source", "_rate")
+    more = F.when(F.col("_draw") < F.col("_rate") - F.floor("_rate"), F.lit(1)).otherwise(F.lit(0))
+    return out.withColumn("_copies", (F.floor("_rate") + more).cast("long")).drop("_s", "_source", "_rate", "_draw")
 
 
 def mixed(docs: DataFrame, **options) -> DataFrame:
