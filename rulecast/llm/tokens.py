@@ -29,7 +29,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import column, pieces, shared_path, written
+from .common import column, pieces, scratch, shared_path, written
 
 END_ID = 1
 BITS = 20  # the frequencies of a table sum to 1 << BITS
@@ -457,8 +457,13 @@ class Encoded:
 def encode(docs: DataFrame, path: str, vocabulary: int, key: str = "doc_id", text: str = "text", shards: int | None = None) -> Encoded:
     """Tokenize docs and write them below the shared folder in ascending order of `key` (null first; rows of one id by a hash of their texts).
 
-    Frequencies are counted over all documents. Empty tables give an empty set.
+    Frequencies are counted over all documents. Empty tables give an empty set. What is written on the way goes at the end.
     """
+    with scratch(docs.sparkSession):
+        return _encode(docs, path, vocabulary, key, text, shards)
+
+
+def _encode(docs: DataFrame, path: str, vocabulary: int, key: str, text: str, shards: int | None) -> Encoded:
     spark = docs.sparkSession
     if shards is None:
         size = int(str(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
