@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from rulecast.llm import decontaminate, mixing, queries, tokens, toxicity
-from rulecast.llm.common import table, written
+from rulecast.llm.common import scratch, table, written
 from rulecast.llm.near_dedup import deduplicated
 from rulecast.session import ship
 
@@ -52,10 +52,11 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages over documents, each written to the shared folder and read again before the next."""
+    """All stages over documents, each written to the shared folder and read again before the next. The result reads the encoded files alone, so the stages' tables go."""
     docs = table(spark, sf_dir, "documents")
-    for i, (_, stage) in enumerate(STAGES):
-        docs = stage(spark, docs, sf_dir)
-        if i + 1 < len(STAGES):
-            docs = written(docs, f"stage{i}")
+    with scratch(spark):
+        for i, (_, stage) in enumerate(STAGES):
+            docs = stage(spark, docs, sf_dir)
+            if i + 1 < len(STAGES):
+                docs = written(docs, f"stage{i}")
     return docs
