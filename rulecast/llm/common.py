@@ -10,6 +10,7 @@ from contextvars import ContextVar
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -79,17 +80,17 @@ def text_bytes(column: pa.ChunkedArray | pa.Array) -> list[bytes]:
 
 
 def pieces(batches: Iterable[pa.RecordBatch], limit: int = CHUNK_BYTES) -> Iterator[tuple[pa.RecordBatch, list[bytes]]]:
-    """Cut Arrow batches so that each piece holds about `limit` bytes of column `text` (one row at least)."""
+    """Cut Arrow batches so that each piece holds about `limit` bytes of column `text` (one row at least). Only a piece's texts are made Python objects at a time."""
     for batch in batches:
         if not batch.num_rows:
             continue
-        texts = text_bytes(batch.column(batch.schema.get_field_index("text")))
-        start = size = 0
-        for i, t in enumerate(texts):
-            size += len(t)
-            if size >= limit or i + 1 == len(texts):
-                yield batch.slice(start, i + 1 - start), texts[start : i + 1]
-                start, size = i + 1, 0
+        end = np.cumsum(pc.fill_null(pc.binary_length(column(batch, "text")), 0).to_numpy(zero_copy_only=False).astype(np.int64))
+        start, done = 0, 0
+        while start < batch.num_rows:
+            stop = min(batch.num_rows, int(np.searchsorted(end, done + limit)) + 1)
+            piece = batch.slice(start, stop - start)
+            yield piece, text_bytes(column(piece, "text"))
+            start, done = stop, int(end[stop - 1])
     give_back()
 
 

@@ -20,7 +20,7 @@ Q = 8
 #: Benchmark text held by each task at once; a larger benchmark is matched in blocks of this size.
 BLOCK_BYTES = 8 << 20
 #: Postings (a shared q-gram of a text and an item) that are counted at once: repetitive texts and items have as many as the product of their lengths.
-POSTINGS = 1 << 21
+POSTINGS = 1 << 18
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 _STEP = [pow(0xD6E8FEB86659FD93, k, 1 << 64) for k in (1, 2, 4)]
 

@@ -115,7 +115,7 @@ class UnitIds:
     and looked up as arrays; only those that aren't in the table go to the library. When `limit` units are held, those not used since the last time go.
     """
 
-    def __init__(self, path: str, limit: int = 1_200_000):
+    def __init__(self, path: str, limit: int = 690_000):
         from tokenizers import Tokenizer
 
         self.tokenizer, self.limit = Tokenizer.from_file(path), limit
