@@ -56,7 +56,7 @@ def op6_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op7_tiff(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Sizes, digests and features of every document's text, stored as TIFF and read back."""
-    return tiff.payloads(tiff.stored(table(spark, sf_dir, "documents"))).withColumnRenamed("id", "doc_id")
+    return tiff.payloads(tiff.stored(table(spark, sf_dir, "documents"), forms=tiff.MIXED)).withColumnRenamed("id", "doc_id")
 
 
 def op8_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:

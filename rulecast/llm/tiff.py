@@ -7,9 +7,10 @@ deflate, and undoes horizontal predictors. It yields one page for each directory
 from __future__ import annotations
 
 import hashlib
+import re
 import struct
 import zlib
-from collections.abc import Iterable, Iterator
+from collections.abc import Iterable, Iterator, Sequence
 from dataclasses import dataclass
 
 import numpy as np
@@ -30,6 +31,18 @@ MOST_BYTES = 1 << 30
 ROW = 192
 PAGE_ROWS = 512
 STRIP = 128
+#: Ways to store a text (compression, predictor, tile, byte order). With more than one, a checksum of the payload picks, so that equal texts give equal files.
+PLAIN = ((DEFLATE, 1, None, "<"),)
+MIXED = (
+    (DEFLATE, 1, None, "<"),
+    (DEFLATE, 2, (32, 96), ">"),
+    (DEFLATE, 2, None, "<"),
+    (PACKBITS, 1, (16, 80), "<"),
+    (PACKBITS, 2, None, ">"),
+    (LZW, 1, (16, 192), ">"),
+    (LZW, 2, None, "<"),
+    (NONE, 2, (16, 64), "<"),
+)
 
 
 def packbits(data: bytes) -> bytes:
@@ -47,103 +60,100 @@ def packbits(data: bytes) -> bytes:
     return bytes(out)
 
 
+#: A run worth packing: three equal bytes or more, as many as one code holds.
+RUN = re.compile(rb"(.)\1{2,127}", re.DOTALL)
+
+
 def pack_packbits(data: bytes) -> bytes:
     """Runs of three equal bytes or more are packed, all else is literal."""
-    out, i, n = bytearray(), 0, len(data)
-    while i < n:
-        j = i + 1
-        while j < n and j - i < 128 and data[j] == data[i]:
-            j += 1
-        if j - i >= 3:
-            out += bytes([257 - (j - i), data[i]])
-            i = j
-            continue
-        j = i
-        while j < n and j - i < 128 and not (j + 2 < n and data[j] == data[j + 1] == data[j + 2]):
-            j += 1
-        out += bytes([j - i - 1]) + data[i:j]
-        i = j
+    out, at = bytearray(), 0
+
+    def literal(stop: int) -> None:
+        for i in range(at, stop, 128):
+            part = data[i : min(i + 128, stop)]
+            out.append(len(part) - 1)
+            out.extend(part)
+
+    for run in RUN.finditer(data):
+        literal(run.start())
+        at = run.end()
+        out += bytes([257 - (at - run.start()), data[run.start()]])
+    literal(len(data))
     return bytes(out)
 
 
+#: LZW codes have 9 to 12 bits; 256 clears the table and 257 ends. The width of a code follows from how many came since the last clear, and grows one code early.
+CLEAR, END, FIRST, LAST_CODE = 256, 257, 258, 4094
+LZW_WIDTHS = np.minimum(12, np.floor(np.log2(FIRST + np.arange(4096))).astype(np.int64) + 1)
+
+
 def lzw(data: bytes) -> bytes:
-    """Codes of 9 to 12 bits, highest bit first; 256 clears the table and 257 ends."""
+    raw, bits = np.frombuffer(data + b"\0\0\0", np.uint8).astype(np.int64), 8 * len(data)
     table: list[bytes] = []
-    out, last, width, bits, held = [], b"", 9, 0, 0
-    for byte in data:
-        held = held << 8 | byte
-        bits += 8
-        if bits < width:
-            continue
-        bits -= width
-        code = held >> bits
-        held &= (1 << bits) - 1
-        if code == 256:
-            table = [bytes([i]) for i in range(256)] + [b"", b""]
-            width, last = 9, b""
-            continue
-        if code == 257:
-            break
-        if not table:
+    out: list[bytes] = []
+    at, last, widths = 0, b"", LZW_WIDTHS
+    while True:
+        ends = at + np.cumsum(widths)
+        n = int(np.searchsorted(ends, bits, "right"))
+        begin, width = ends[:n] - widths[:n], widths[:n]
+        byte = begin >> 3
+        codes = (raw[byte] << 16 | raw[byte + 1] << 8 | raw[byte + 2]) >> (24 - (begin & 7) - width) & ((1 << width) - 1)
+        signs = np.flatnonzero((codes == CLEAR) | (codes == END))
+        stop = int(signs[0]) if len(signs) else n
+        if stop and not table:
             raise ValueError("LZW data doesn't begin with a clear code")
-        if code < len(table):
-            now = table[code]
-        elif code == len(table) and last:
-            now = last + last[:1]
-        else:
-            raise ValueError("LZW code out of range")
-        out.append(now)
-        if last and len(table) < 4096:
-            table.append(last + now[:1])
-        last = now
-        # the width grows one code early
-        width = min(12, max(9, (len(table) + 1).bit_length()))
-    return b"".join(out)
+        for code in codes[:stop].tolist():
+            if code < len(table):
+                now = table[code]
+            elif code == len(table) and last:
+                now = last + last[:1]
+            else:
+                raise ValueError("LZW code out of range")
+            out.append(now)
+            if last and len(table) < 4096:
+                table.append(last + now[:1])
+            last = now
+        if len(signs) and codes[stop] == CLEAR:
+            table, last, widths, at = [bytes([i]) for i in range(256)] + [b"", b""], b"", LZW_WIDTHS, int(ends[stop])
+        elif len(signs) or n < len(widths):
+            return b"".join(out)
+        else:  # a writer that goes on with a full table
+            widths, at = np.full(4096, 12), int(ends[-1])
 
 
 def pack_lzw(data: bytes) -> bytes:
-    out, held, bits = bytearray(), 0, 0
-
-    def put(code: int, width: int) -> None:
-        nonlocal held, bits
-        held = held << width | code
-        bits += width
-        while bits >= 8:
-            bits -= 8
-            out.append(held >> bits & 255)
-        held &= (1 << bits) - 1
-
-    table: dict[bytes, int] = {}
-    width, size, now = 9, 258, b""
-
-    def clear() -> None:
-        nonlocal table, width, size
-        put(256, width)
-        table = {bytes([i]): i for i in range(256)}
-        width, size = 9, 258
-
-    clear()
+    codes, since = [CLEAR], [0]  # each code, and how many came since the last clear
+    table: dict[int, int] = {}  # code before and byte: code
+    find, size, now = table.get, FIRST, None
     for byte in data:
-        more = now + bytes([byte])
-        if more in table:
-            now = more
+        if now is None:
+            now = byte
             continue
-        put(table[now], width)
-        table[more] = size
+        key = now << 8 | byte
+        longer = find(key)
+        if longer is not None:
+            now = longer
+            continue
+        codes.append(now)
+        since.append(size - FIRST)
+        table[key] = size
         size += 1
-        # the reader's table is one entry behind this one
-        width = min(12, max(9, size.bit_length()))
-        if size == 4094:
-            clear()
-        now = bytes([byte])
-    if now:
-        put(table[now], width)
+        now = byte
+        if size == LAST_CODE:
+            codes.append(CLEAR)
+            since.append(size - FIRST)
+            table.clear()
+            size = FIRST
+    if now is not None:
+        codes.append(now)
+        since.append(size - FIRST)
         size += 1
-        width = min(12, max(9, size.bit_length()))
-    put(257, width)
-    if bits:
-        out.append(held << (8 - bits) & 255)
-    return bytes(out)
+    codes.append(END)
+    since.append(size - FIRST)
+    width = LZW_WIDTHS[since][:, None]
+    place = np.arange(12)
+    bit = np.array(codes)[:, None] >> np.maximum(width - 1 - place, 0) & 1
+    return np.packbits(bit[place < width].astype(np.uint8)).tobytes()
 
 
 def unpack(data: bytes, how: int, size: int) -> bytes:
@@ -296,19 +306,21 @@ def page_rows(files: DataFrame, key: str, data: str = "data") -> DataFrame:
     return files.select(F.col(key).alias("id"), F.col(data).alias("data")).mapInArrow(run, f"id {kind}, page int, width int, height int, samples int, compression int, predictor int, pieces int, pixels binary, error string")
 
 
-def store(text: bytes) -> bytes:
+def store(text: bytes, forms: Sequence[tuple] = PLAIN) -> bytes:
     """A text as grey pages of ROW samples a line and up to PAGE_ROWS lines, padded with spaces to whole lines (one at least)."""
     lines = max(1, -(-len(text) // ROW))
-    image = np.frombuffer(text.ljust(lines * ROW, b" "), np.uint8).reshape(lines, ROW)
-    return build([image[y : y + PAGE_ROWS] for y in range(0, lines, PAGE_ROWS)])
+    payload = text.ljust(lines * ROW, b" ")
+    how, predictor, tile, order = forms[zlib.crc32(payload) % len(forms)]
+    image = np.frombuffer(payload, np.uint8).reshape(lines, ROW)
+    return build([image[y : y + PAGE_ROWS] for y in range(0, lines, PAGE_ROWS)], how, predictor, tile=tile, order=order)
 
 
-def stored(docs: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
+def stored(docs: DataFrame, key: str = "doc_id", text: str = "text", forms: Sequence[tuple] = PLAIN) -> DataFrame:
     """(id, n_bytes, data): each text as a TIFF file. Null counts as empty."""
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch, texts in pieces(batches):
-            yield pa.RecordBatch.from_arrays([column(batch, "id"), pa.array([len(t) for t in texts], pa.int64()), pa.array([store(t) for t in texts], pa.binary())], names=["id", "n_bytes", "data"])
+            yield pa.RecordBatch.from_arrays([column(batch, "id"), pa.array([len(t) for t in texts], pa.int64()), pa.array([store(t, forms) for t in texts], pa.binary())], names=["id", "n_bytes", "data"])
 
     kind = docs.schema[key].dataType.simpleString()
     return docs.select(F.col(key).alias("id"), F.col(text).cast("string").alias("text")).mapInArrow(run, f"id {kind}, n_bytes long, data binary")

@@ -170,6 +170,38 @@ def test_payloads(spark):
     assert got[1].feature == got[2].feature
 
 
+def test_mixed_forms(spark):
+    """Each form stores losslessly, all are used, page_rows reads them back and equal texts give equal files."""
+    import zlib
+
+    texts = [(i, f"text {i} " * (i * 7 % 400)) for i in range(60)] + [(60, "x" * 300_000), (61, "text 3 " * 21)]
+    files = tiff.stored(docs(spark, texts), forms=tiff.MIXED).cache()
+    data = {r.id: bytes(r.data) for r in files.collect()}
+    assert data[3] == data[61]
+    used = {(p.compression, p.predictor) for d in data.values() for p in tiff.pages(d)}
+    assert used == {(how, predictor) for how, predictor, _, _ in tiff.MIXED}
+    body: dict = {}
+    for r in sorted(tiff.page_rows(files, "id").collect(), key=lambda r: (r.id, r.page)):
+        assert r.error is None
+        body[r.id] = body.get(r.id, b"") + bytes(r.pixels)
+    got = {r.id: r for r in tiff.payloads(files).collect()}
+    for i, t in texts:
+        want = t.encode().ljust(max(192, -(-len(t) // 192) * 192), b" ")
+        assert body[i] == want and got[i].payload_sha256 == hashlib.sha256(want).hexdigest() and got[i].tail_crc32 == zlib.crc32(want[-16:])
+        assert got[i].media_bytes == len(data[i]) and got[i].media_sha256 == hashlib.sha256(data[i]).hexdigest()
+
+
+def test_lzw_faults_and_clears():
+    rng = np.random.default_rng(5)
+    for n in (0, 1, 3836, 3837, 3838, 3839, 20_000):
+        for k in (1, 2, 256):
+            d = rng.integers(0, k, n).astype(np.uint8).tobytes()
+            assert tiff.lzw(tiff.pack_lzw(d)) == d and tiff.packbits(tiff.pack_packbits(d)) == d
+    for bad in (b"\x00\x00", b"\x80\x7f\xff\xff"):
+        with pytest.raises(ValueError):
+            tiff.lzw(bad)
+
+
 def plain_base(text):
     out = []
     a = re.compile(r"""((?i:p)(?i:a)(?:[sS]){2}(?:[wW][oO][rR][dD]|[wW][dD])|[sS][eE][cC][rR][eE][tT]|[tT][oO][kK][eE][nN]|[aA][pP][iI]_?[kK][eE][yY])["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""")
