@@ -9,7 +9,7 @@ from __future__ import annotations
 from collections import defaultdict
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..plans.catalog import _frame, _table
@@ -164,6 +164,37 @@ def _self(world: World, rules: list[Atomic], left: DataFrame) -> DataFrame:
     return union(parts)
 
 
+def _extremes(points: DataFrame, queries: DataFrame, op: str) -> DataFrame:
+    """(r, v, least, most): for each query (r, v) the extremes of the points of r whose value x satisfies `v op x`.
+
+    Points and queries are sorted together and cut into ranges. Inside a range the extremes run along the order; what the ranges before it hold, one row each, is added.
+    """
+    counts = op in (">=", "<=")  # points of the same value come before the query
+    own = points.select("r", "v", F.lit(0 if counts else 1).alias("turn"), F.lit(False).alias("asks"), "least", "most")
+    asked = queries.select("r", "v", F.lit(1 if counts else 0).alias("turn"), F.lit(True).alias("asks"))
+    rows = own.unionByName(asked, allowMissingColumns=True).repartitionByRange("r", "v").withColumn("part", F.spark_partition_id())
+    rows = cut(rows, "ranges")  # a row's range must not change when a lost task is run again
+    along = F.asc if op in LOWER else F.desc
+    inside = Window.partitionBy("r", "part").orderBy(along("v"), "turn").rowsBetween(Window.unboundedPreceding, 0)
+    earlier = Window.partitionBy("r").orderBy(along("part")).rowsBetween(Window.unboundedPreceding, -1)
+    held = rows.groupBy("r", "part").agg(F.min("least").alias("a"), F.max("most").alias("b"))
+    held = held.select("r", "part", F.min("a").over(earlier).alias("a"), F.max("b").over(earlier).alias("b"))
+    run = rows.withColumn("least", F.min("least").over(inside)).withColumn("most", F.max("most").over(inside)).where("asks")
+    return run.join(held, ["r", "part"]).select("r", "v", F.least("least", "a").alias("least"), F.greatest("most", "b").alias("most"))
+
+
+def _two_orders(lhs: DataFrame, rhs: DataFrame, ids: DataFrame, ops: list[str]) -> DataFrame:
+    """Two predicates of order or inequality between the same variables: of the right rows that satisfy the first, only the extremes of the second value matter."""
+    lhs = lhs.where("_l0 is not null and _l1 is not null").join(ids, "l")
+    points = rhs.where("_r0 is not null and _r1 is not null").groupBy("r", F.col("_r0").alias("v")).agg(F.min("_r1").alias("least"), F.max("_r1").alias("most"))
+    queries = lhs.select("r", F.col("_l0").alias("v")).distinct()
+    value = F.col("_l1")
+    least, most = F.col("least"), F.col("most")
+    holds = _compare(ops[1], value, least) if ops[1] in LOWER else _compare(ops[1], value, most) if ops[1] in UPPER else ~((value == least) & (value == most))
+    parts = [_extremes(points, queries, op) for op in ((">", "<") if ops[0] == "!=" else ops[:1])]
+    return lhs.join(union(parts).withColumnRenamed("v", "_l0"), ["r", "_l0"]).where(holds)
+
+
 def _multi(world: World, rules: list[Atomic], left: DataFrame, right: DataFrame) -> DataFrame:
     """Several predicates between two variables: the equalities join, the others filter the joined rows."""
     parts = []
@@ -179,9 +210,12 @@ def _multi(world: World, rules: list[Atomic], left: DataFrame, right: DataFrame)
         rc = world.columns(classes[1], rp).select(F.col("uri").alias("other"), *[F.col(c).alias(f"_r{i}") for i, c in enumerate(rp)])
         lhs, rhs = _side(left, ids, "l", "uri").join(lc, "uri"), _side(right, ids, "r", "other").join(rc, "other")
         on = [_compare(op, F.col(f"_l{i}"), F.col(f"_r{i}")) for i, op in enumerate(ops)]
-        if "=" not in ops:
-            rhs = rhs.distinct()
-        found = lhs.join(rhs, on).join(ids, ["l", "r"])
+        if len(ops) == 2 and set(ops) <= LOWER | UPPER | {"!="}:
+            found = _two_orders(lhs, rhs, ids, ops)
+        else:
+            if "=" not in ops:
+                rhs = rhs.distinct()
+            found = lhs.join(rhs, on).join(ids, ["l", "r"])
         parts.append(found.select("uri", F.col("child").alias("atomic_id")))
     return union(parts)
 

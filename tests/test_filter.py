@@ -158,6 +158,39 @@ def test_no_cartesian_products_in_the_engine(spark):
     assert "SortMergeJoin [property" not in plan and "SortMergeJoin [cls#" not in plan.replace(", property#", "")
 
 
+ORDERS = [(">", "<"), (">=", "<="), ("<", "<"), (">", ">="), ("!=", "<"), ("<=", "!="), ("!=", "!=")]
+
+
+@pytest.mark.parametrize("ops", ORDERS)
+def test_two_orders_between_variables(spark, ops):
+    import operator
+    import random
+
+    test = {">": operator.gt, ">=": operator.ge, "<": operator.lt, "<=": operator.le, "!=": operator.ne}
+    draw = random.Random(str(ops))
+    for n, top, limit in ((0, 1, -1), (60, 4, 1), (300, 200, 20)):
+        data = [(f"d{i}#s", draw.choice([None, *range(top)]), draw.choice([None, *range(top)])) for i in range(n)]
+        w = World(spark, HOSTS, {"HostSpec": spark.createDataFrame(data, SPEC)})
+        got = rows(evaluate(w, f"FROM HostSpec a, HostSpec b WHERE a.ram {ops[0]} b.ram AND a.clock {ops[1]} b.clock AND b.ram > {limit} SEND a"))
+        full = [d for d in data if None not in d]
+        want = [(u,) for u, x, y in full if any(r > limit and test[ops[0]](x, r) and test[ops[1]](y, c) for _, r, c in full)]
+        assert got == sorted(want) and bool(want) == bool(n)
+
+
+def test_two_orders_need_no_nested_loop(spark):
+    data = [(f"d{i}#s", i * 7 % 50, i * 3 % 40) for i in range(100)]
+    w = World(spark, HOSTS, {"HostSpec": spark.createDataFrame(data, SPEC)})
+    c = Catalog(HOSTS)
+    c.subscribe("S", "r", "FROM HostSpec a, HostSpec b WHERE a.ram > b.ram AND a.clock < b.clock SEND a")
+    assert {a.kind for a in c.joins} == {"MULTI"}
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        plan = cascade.run(w, c, keep=False).matches._jdf.queryExecution().toString()
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+    assert "CartesianProduct" not in plan and "BroadcastNestedLoopJoin" not in plan
+
+
 def test_registration_is_linear():
     import time
 
